@@ -6,10 +6,17 @@ from minorlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from minorlens.llm import langid, packing, shards, tokens
+from minorlens.llm import chat, decontam, langid, packing, shards, tokens, urls
 from minorlens.llm.common import table, utf8_size
 
 
+def op1_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    said = "</s>[INST] ok [/INST]"
+    extra = spark.sql(f"SELECT -1L conv_id, explode(array(named_struct('turn', 0L, 'role', 'user', 'text', '{said}'), named_struct('turn', 1L, 'role', 'assistant', 'text', '{said}'))) t").select("conv_id", "t.*")
+    turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra)
+    return chat.digests(chat.windows(turns))
+
+
 def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = shards.uniform_shards(table(spark, sf_dir, "documents"), n_shards=8)
     return out.select(
@@ -18,6 +25,14 @@ def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = decontam.contamination(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
+    return out.select(
+        "doc_id", "n_words", F.size("hit_words").cast("long").alias("n_hit"), F.size("items").cast("long").alias("n_items"),
+        F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), "contaminated",
+    )
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     out = tokens.with_token_counts(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
@@ -31,11 +46,19 @@ def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "held_out", "lang_pred", "score")
 
 
+URL_RULES = [("allow", "com", "/"), ("block", "example.com", "/en/"), ("allow", "www.example.com", "/en/"), ("block", "net", "/es/"), ("block", "net", "/fr/")]
+
+
+def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = urls.judge(table(spark, sf_dir, "pages").select("page_id", "url", "html"), URL_RULES)
+    return out.select("page_id", "host", "path", "rule", "verdict")
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = packing.pack(table(spark, sf_dir, "documents").select("doc_id", "text"), _tokenizer_assets.path("word_bpe_49k.json"))
     return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
 
 
-QUERIES = {f.__name__: f for f in (op2_sharding, op7_token_counts, op8_language_id, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_chat_formatting, op2_sharding, op4_decontamination, op7_token_counts, op8_language_id, op9_url_filter, op10_packing)}
 
 ORACLES: dict[str, str] = {}
