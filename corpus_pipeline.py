@@ -1,18 +1,61 @@
-"""The corpus pipeline: quality, language, near copies, benchmark leaks, packing."""
+"""The corpus pipeline: quality, language, near copies, benchmark leaks, packing.
+
+Every stage works on all that its predecessor kept; each but the last returns the
+columns of documents, written to shared storage and read again.
+"""
 
 from __future__ import annotations
 
+from minorlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from minorlens.llm import decontam, langid, neardup, packing, quality
 from minorlens.llm.common import stage, table
+from minorlens.llm.queries import is_good
+
+
+def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Without documents that the quality classifier rejects."""
+    model = quality.fit(docs, table(spark, sf_dir, "labels"), is_good())
+    return quality.with_quality(docs, model).where("keep").select(*docs.columns)
+
+
+def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Without documents that have no letters to tell a language by."""
+    return langid.with_language(docs, docs).where(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
+
+
+def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each near-duplicate component."""
+    return neardup.one_of_each(docs)
+
+
+def keep_clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Without documents that leak benchmark items."""
+    return decontam.without_contaminated(docs, table(spark, sf_dir, "benchmark"))
+
+
+def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of the training sequences."""
+    out = packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+    return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
+
 
-STAGES: list = []
+STAGES = [
+    ("quality", keep_good),
+    ("language", keep_identified),
+    ("near_copies", keep_one_of_near_copies),
+    ("decontamination", keep_clean),
+    ("packing", packed),
+]
 
 #: Fitted models and greedy packing have no SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over the documents table."""
     docs = table(spark, sf_dir, "documents")
     for k, (name, step) in enumerate(STAGES):
         docs = step(spark, docs, sf_dir)

@@ -3,11 +3,11 @@
 from __future__ import annotations
 
 from minorlens import _tokenizer_assets
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from minorlens.llm import chat, decontam, langid, packing, shards, tokens, urls
-from minorlens.llm.common import table, utf8_size
+from minorlens.llm import chat, decontam, langid, neardup, packing, quality, shards, tokens, urls
+from minorlens.llm.common import stage, table, utf8_size
 
 
 def op1_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -25,6 +25,11 @@ def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op3_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = neardup.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"), per_cent=85)
+    return out.select("doc_id", "n_shingles", "component_id", "kept")
+
+
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = decontam.contamination(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
     return out.select(
@@ -33,6 +38,18 @@ def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def is_good() -> Column:
+    return (F.col("quality") == 1) & (F.col("toxic") == 0)
+
+
+def op6_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "source", "lang")
+    model = quality.fit(docs, table(spark, sf_dir, "labels"), is_good())
+    scored = stage(docs.select("doc_id", "source", "lang", quality.text_probability(spark, model, F.col("text")).alias("p_text")), "scores")
+    out = quality.with_posterior(scored, quality.site_posteriors(scored, "p_text", "source", "lang"), "p_text", "source", "lang")
+    return out.select("doc_id", "p_text", "site_rate", "quality", (F.col("quality") >= quality.KEEP_FROM).alias("keep"))
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     out = tokens.with_token_counts(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
@@ -59,6 +76,6 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
 
 
-QUERIES = {f.__name__: f for f in (op1_chat_formatting, op2_sharding, op4_decontamination, op7_token_counts, op8_language_id, op9_url_filter, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_chat_formatting, op2_sharding, op3_minhash_near_dedup, op4_decontamination, op6_quality_classifier, op7_token_counts, op8_language_id, op9_url_filter, op10_packing)}
 
 ORACLES: dict[str, str] = {}
