@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from minorlens import _tokenizer_assets
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from minorlens.llm import chat, decontam, langid, neardup, packing, quality, shards, tokens, urls
+from minorlens.llm import chat, decontam, langid, media, neardup, packing, quality, shards, tokens, urls
 from minorlens.llm.common import stage, table, utf8_size
 
 
@@ -38,6 +40,38 @@ def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+#: Side of the images that stand for the vectors.
+SIDE = 64
+
+
+def rendered(vectors: DataFrame) -> DataFrame:
+    """embeddings with a column media: each vector as a grey picture, a sum of 64 fixed textures.
+
+    The given tables have no pictures. Near vectors make near pictures, so copies
+    among vectors are edited copies among pictures.
+    """
+
+    def local(batches):
+        noise = np.random.Generator(np.random.Philox(5)).normal(size=(64, SIDE, SIDE))
+        base = np.stack([media._blur(media._blur(n)) for n in noise]).reshape(64, -1)
+        for t in batches:
+            out = []
+            for v in t["embedding"]:
+                if v is None or len(v) != 64:
+                    out.append(None)
+                    continue
+                grey = np.nan_to_num(np.asarray(v, np.float64)) @ base
+                grey = np.clip(128 + 40 * grey / (grey.std() + 1e-9), 0, 255).astype(np.uint8)
+                out.append(b"P5 %d %d 255\n" % (SIDE, SIDE) + grey.tobytes())
+            yield pd.DataFrame({"vec_id": t["vec_id"], "media": out})
+
+    return vectors.select("vec_id", "embedding").mapInPandas(local, "vec_id long, media binary")
+
+
+def op5_media_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.image_copies(rendered(table(spark, sf_dir, "embeddings")), "media", "vec_id")
+
+
 def is_good() -> Column:
     return (F.col("quality") == 1) & (F.col("toxic") == 0)
 
@@ -76,6 +110,6 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
 
 
-QUERIES = {f.__name__: f for f in (op1_chat_formatting, op2_sharding, op3_minhash_near_dedup, op4_decontamination, op6_quality_classifier, op7_token_counts, op8_language_id, op9_url_filter, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_chat_formatting, op2_sharding, op3_minhash_near_dedup, op4_decontamination, op5_media_copies, op6_quality_classifier, op7_token_counts, op8_language_id, op9_url_filter, op10_packing)}
 
 ORACLES: dict[str, str] = {}
