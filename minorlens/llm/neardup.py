@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -60,6 +61,12 @@ class WordHashes(dict):
         return np.unique(out)
 
 
+@lru_cache(maxsize=1)
+def word_hashes() -> WordHashes:
+    """One table for all tasks of a worker process."""
+    return WordHashes()
+
+
 def signature(shingles: np.ndarray) -> np.ndarray:
     """The least hash under each of TOKENS hash functions, 32 bits of it."""
     out = np.full(TOKENS, np.iinfo(np.uint64).max, np.uint64)
@@ -73,7 +80,7 @@ def document_sets(docs: DataFrame) -> DataFrame:
     """docs' rows as (rk, id, n_shingles, digest, sig); digest and sig are null for an empty set."""
 
     def build(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        hashes = WordHashes()
+        hashes = word_hashes()
         for batch in batches:
             sets = [hashes.shingles(t) for t in batch.pop("text")]
             yield batch.assign(
@@ -183,7 +190,7 @@ def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """(cid, shingles) of the classes in wanted (cid, rk), from the documents' whole texts."""
 
     def build(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        hashes = WordHashes()
+        hashes = word_hashes()
         for batch in batches:
             yield pd.DataFrame({"cid": batch["cid"], "shingles": [hashes.shingles(t).view(np.int64) for t in batch["text"]]})
 
