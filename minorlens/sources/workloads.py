@@ -172,7 +172,7 @@ WORKLOADS = {
     for w in (
         Workload("example", ("a", "b", "c"), example, "SELECT * FROM (VALUES " + ", ".join(f"('{a}', '{b}', '{c}', CAST({n} AS BIGINT), CAST({p} AS BIGINT))" for a, b, c, n, p in EXAMPLE) + ") t(a, b, c, n, pos)", population=True),
         Workload("toxic", ("lang", "source", "len_bucket", "quality"), _docs, f"SELECT lang, source, {_LENGTH}, quality, {_ONE}, {_hit('toxic = 1')} FROM documents JOIN labels USING (doc_id)"),
-        Workload("events", ("hour", "dow", "user_bucket", "k_bucket"), _events, f"SELECT CAST(hour(ts) AS INT) AS hour, CAST(isodow(ts) AS INT) AS dow, CAST(user_id % 10 AS INT) AS user_bucket, CAST(floor(CAST(json_extract_string(props, '$.k') AS INT) / 10) AS INT) AS k_bucket, {_ONE}, {_hit(chr(39).join(['event_type = ', 'error', '']))} FROM events"),
+        Workload("events", ("hour", "dow", "user_bucket", "k_bucket"), _events, f"SELECT CAST(hour(ts) AS INT) AS hour, CAST(isodow(ts) AS INT) AS dow, CAST(user_id % 10 AS INT) AS user_bucket, CAST(floor(CAST(json_extract_string(props, '$.k') AS INT) / 10) AS INT) AS k_bucket, {_ONE}, CAST(event_type = 'error' AS BIGINT) AS pos FROM events"),
         Workload("urgent", ("l_returnflag", "l_linestatus", "l_linenumber", "discount_pct", "tax_pct"), _lines, f"SELECT l_returnflag, l_linestatus, l_linenumber, CAST(round(l_discount * 100) AS INT) AS discount_pct, CAST(round(l_tax * 100) AS INT) AS tax_pct, {_ONE}, CAST(o_orderpriority = '1-URGENT' AS BIGINT) AS pos FROM lineitem JOIN orders ON l_orderkey = o_orderkey", lift="1.2"),
         Workload("star", ("c_mktsegment", "r_name", "o_orderpriority", "p_type", "l_linestatus"), _star, f"SELECT c_mktsegment, r_name, o_orderpriority, p_type, l_linestatus, {_ONE}, CAST(l_returnflag = 'R' AS BIGINT) AS pos FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey JOIN part ON l_partkey = p_partkey", lift="1.1"),
         Workload("half_normal", ("d1", "d2", "d3", "d4"), half_normal(4, 20, 20), half_normal_sql(4, 20, 20), lift="1.1", population=True),
