@@ -12,7 +12,9 @@ from __future__ import annotations
 
 import math
 import re
+import unicodedata
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -21,44 +23,79 @@ from pyspark.sql import functions as F
 
 from minorlens.llm.common import stage
 
-SPACES = re.compile("[ \n\t\r]+")
-#: Window length, tokens and documents of a shard, terms of a query, entries of a worker's word cache, closing id.
-WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CLOSING_ID = 2048, 1 << 20, 4096, 24, 400_000, 1
+#: Characters that the tokenizer's normaliser leaves alone but for case; lower-casing adds no letter beyond them.
+PLAIN = re.compile("[\t\n\r -~\u00a1-\u024f]*")
+_letters = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.category(c)[0] == "L")
+_numbers = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.category(c)[0] == "N")
+# The endings and the order of kinds in the pattern that the tokenizer file states.
+PRETOKEN = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_letters}]+|[{_numbers}]|[^\s{_letters}{_numbers}]+")
+
+#: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, closing id.
+WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CLOSING_ID = 2048, 1 << 20, 4096, 24, 700_000, 1
 #: BM25 saturation and length weight.
 K1, LENGTH_WEIGHT = 1.2, 0.75
 
 
-class WordEncoder(dict):
-    """Ids of what stands between blanks; the tokenizer's own rules never join across them."""
+class PretokenEncoder(dict):
+    """Ids of whole texts, from a table of the ids of their pre-tokens.
+
+    The tokenizer lower-cases, cuts a text into pre-tokens and merges within each. Texts
+    of characters that its normaliser leaves alone but for case are cut here by the same
+    pattern; all others, and texts that may spell a special token, go to it as they are.
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
-
-    def __missing__(self, word: str) -> tuple[int, ...]:
-        ids = tuple(self.tokenizer.encode(word, add_special_tokens=False).ids)
-        if len(word) <= 64:
-            if len(self) >= CACHE_SIZE:
-                self.clear()
-            self[word] = ids
-        return ids
+        self._forget()
+
+    def _forget(self) -> None:
+        self.clear()
+        self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
+        self.begin, self.size = np.zeros(1 << 15, np.int64), np.zeros(1 << 15, np.int64)
+
+    def __missing__(self, word: str) -> int:
+        ids = self.tokenizer.encode(word, add_special_tokens=False).ids
+        i, end = len(self), self.used + len(ids)
+        if end > len(self.pool):
+            self.pool = np.concatenate([self.pool, np.zeros(max(len(self.pool), len(ids)), np.uint32)])
+        if i == len(self.begin):
+            self.begin, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.begin, self.size))
+        self.pool[self.used:end] = ids
+        self.begin[i], self.size[i], self.used = self.used, len(ids), end
+        self[word] = i
+        return i
 
     def encode(self, text: str | None) -> np.ndarray:
-        words = SPACES.split(text) if text else ()
-        ids: list[int] = []
-        for w in map(self.__getitem__, words):
-            ids += w
-        ids.append(CLOSING_ID)
-        return np.array(ids, np.uint32)
+        if not text:
+            return np.array([CLOSING_ID], np.uint32)
+        if not PLAIN.fullmatch(text) or "<|" in text:
+            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids + [CLOSING_ID], np.uint32)
+        if len(self) > CACHE_SIZE:
+            self._forget()
+        words = PRETOKEN.findall(text.lower())
+        at = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
+        size = self.size[at]
+        ends = np.cumsum(size)
+        out = np.empty(int(ends[-1]) + 1 if len(ends) else 1, np.uint32)
+        out[:-1] = self.pool[np.repeat(self.begin[at] - ends + size, size) + np.arange(len(out) - 1)]
+        out[-1] = CLOSING_ID
+        return out
+
+
+@lru_cache(maxsize=2)
+def encoder_of(path: str) -> PretokenEncoder:
+    """One table for all tasks of a worker process."""
+    return PretokenEncoder(path)
 
 
 def tokenised(docs: DataFrame, tokenizer_path: str, text_col: str, id_col: str) -> DataFrame:
     """(part, at): the row's place, n, ids (little-endian 32-bit), and the id column."""
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder = WordEncoder(tokenizer_path)
+        encoder = encoder_of(tokenizer_path)
         for batch in batches:
             ids = [encoder.encode(t) for t in batch.pop("text")]
             yield batch.assign(n=[len(x) for x in ids], ids=[x.astype("<u4").tobytes() for x in ids])
