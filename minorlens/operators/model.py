@@ -47,6 +47,8 @@ class GroupSpec:
             raise ValueError(f"between 1 and {MOST_DIMS} dimensions are needed")
         if len(set(self.dims)) < len(self.dims):
             raise ValueError("dimensions repeat")
+        if taken := {"n", "pos", "prob", "star_mask", "kind", "cell"} & set(self.dims):
+            raise ValueError(f"these names are those of results: {sorted(taken)}")
         for c in (*self.dims, *filter(None, (self.population, self.positives, self.probability))):
             if c not in df.columns:
                 raise ValueError(f"no column {c}")

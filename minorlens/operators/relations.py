@@ -62,9 +62,9 @@ def cell_probability(base: DataFrame, cell: dict[str, object]) -> DataFrame:
 
 def parents(cells: DataFrame, dims: tuple[str, ...]) -> DataFrame:
     """Each cell's parents: dims and star_mask of the parent, and child_mask."""
-    rows = cells.select(*dims, F.col("star_mask").alias("child_mask"), F.explode(F.array(*[F.lit(bit(dims, d)).cast("long") for d in dims])).alias("b"))
-    rows = rows.where(F.col("child_mask").bitwiseAND(F.col("b")) == 0)
-    return rows.select(*[F.when(F.col("b") != bit(dims, d), F.col(d)).alias(d) for d in dims], F.col("child_mask").bitwiseOR(F.col("b")).alias("star_mask"), "child_mask")
+    rows = cells.select(*dims, F.col("star_mask").alias("child_mask"), F.explode(F.array(*[F.lit(bit(dims, d)).cast("long") for d in dims])).alias("__b"))
+    rows = rows.where(F.col("child_mask").bitwiseAND(F.col("__b")) == 0)
+    return rows.select(*[F.when(F.col("__b") != bit(dims, d), F.col(d)).alias(d) for d in dims], F.col("child_mask").bitwiseOR(F.col("__b")).alias("star_mask"), "child_mask")
 
 
 def covers(cells: DataFrame, base: DataFrame, dims: tuple[str, ...]) -> DataFrame:
@@ -76,19 +76,19 @@ def covers(cells: DataFrame, base: DataFrame, dims: tuple[str, ...]) -> DataFram
     masks = sorted(r[0] for r in cells.select("star_mask").distinct().collect())
     if not masks:
         return base.select(F.struct(*dims, F.lit(0).cast("long").alias("star_mask")).alias("cell"), *dims, "n", "pos").limit(0)
-    rows = base.select(*dims, "n", "pos", F.explode(F.array(*[F.lit(m).cast("long") for m in masks])).alias("m"))
-    key = lambda d: F.when(F.col("m").bitwiseAND(F.lit(bit(dims, d))) == 0, F.col(d))
-    rows = rows.select("m", *dims, "n", "pos", *[key(d).alias(f"__k{i}") for i, d in enumerate(dims)])
+    rows = base.select(*dims, "n", "pos", F.explode(F.array(*[F.lit(m).cast("long") for m in masks])).alias("__m"))
+    key = lambda d: F.when(F.col("__m").bitwiseAND(F.lit(bit(dims, d))) == 0, F.col(d))
+    rows = rows.select("__m", *dims, "n", "pos", *[key(d).alias(f"__k{i}") for i, d in enumerate(dims)])
     wanted = cells.select(F.struct(*dims, "star_mask").alias("cell")).distinct()
-    on = [F.col("m") == F.col("cell.star_mask")] + [F.col(f"__k{i}").eqNullSafe(F.col(f"cell.{d}")) for i, d in enumerate(dims)]
+    on = [F.col("__m") == F.col("cell.star_mask")] + [F.col(f"__k{i}").eqNullSafe(F.col(f"cell.{d}")) for i, d in enumerate(dims)]
     return rows.join(wanted, reduce(lambda x, y: x & y, on)).select("cell", *dims, "n", "pos")
 
 
 def children(cells: DataFrame, base: DataFrame, dims: tuple[str, ...]) -> DataFrame:
     """Non-empty children of each cell: struct cell (the parent), dims, star_mask, n, pos, prob."""
-    rows = covers(cells, base, dims).withColumn("b", F.explode(F.array(*[F.lit(bit(dims, d)).cast("long") for d in dims])))
+    rows = covers(cells, base, dims).withColumn("__b", F.explode(F.array(*[F.lit(bit(dims, d)).cast("long") for d in dims])))
     own = F.col("cell.star_mask")
-    rows = rows.where(own.bitwiseAND(F.col("b")) != 0).withColumn("star_mask", own.bitwiseAND(F.bitwise_not("b")))
+    rows = rows.where(own.bitwiseAND(F.col("__b")) != 0).withColumn("star_mask", own.bitwiseAND(F.bitwise_not("__b")))
     kept = [F.when(F.col("star_mask").bitwiseAND(F.lit(bit(dims, d))) == 0, F.col(d)).alias(d) for d in dims]
     out = rows.select("cell", *kept, "star_mask", "n", "pos").groupBy("cell", *dims, "star_mask").agg(F.sum("n").alias("n"), F.sum("pos").alias("pos"))
     return out.withColumn("prob", prob(F.col("n"), F.col("pos")))
@@ -97,7 +97,7 @@ def children(cells: DataFrame, base: DataFrame, dims: tuple[str, ...]) -> DataFr
 def best_child(cells: DataFrame, base: DataFrame, dims: tuple[str, ...]) -> DataFrame:
     """The child of the highest probability (ties: smaller star_mask, then values); it is probable if the cell is."""
     order = Window.partitionBy("cell").orderBy(F.desc("prob"), "star_mask", *dims)
-    return children(cells, base, dims).withColumn("r", F.row_number().over(order)).where("r = 1").drop("r")
+    return children(cells, base, dims).withColumn("__r", F.row_number().over(order)).where("__r = 1").drop("__r")
 
 
 def probable_path(cell: DataFrame, base: DataFrame, dims: tuple[str, ...]) -> DataFrame:
@@ -117,15 +117,15 @@ def non_monotone_chains(cube: DataFrame, dims: tuple[str, ...], bar: Bar) -> Dat
 
     Columns low_, mid_, high_ + dims and star_mask: the chain from below.
     """
-    flagged = cube.select(*dims, "star_mask", bar.test(F.col("n"), F.col("pos")).alias("good"))
-    good, bad = flagged.where("good").drop("good"), flagged.where("NOT good").drop("good")
+    flagged = cube.select(*dims, "star_mask", bar.test(F.col("n"), F.col("pos")).alias("__good"))
+    good, bad = flagged.where("__good").drop("__good"), flagged.where("NOT __good").drop("__good")
     names = (*dims, "star_mask")
 
     def linked(lower: DataFrame, tag: str, upper: DataFrame, tag2: str) -> DataFrame:
         keyed = lower.withColumns({f"{tag}_{c}": F.col(c) for c in names})
-        rows = keyed.withColumn("b", F.explode(F.array(*[F.lit(bit(dims, d)).cast("long") for d in dims]))).where(F.col("star_mask").bitwiseAND(F.col("b")) == 0)
+        rows = keyed.withColumn("__b", F.explode(F.array(*[F.lit(bit(dims, d)).cast("long") for d in dims]))).where(F.col("star_mask").bitwiseAND(F.col("__b")) == 0)
         held = [c for c in keyed.columns if c not in names]
-        rows = rows.select(*held, *[F.when(F.col("b") != bit(dims, d), F.col(d)).alias(f"{tag2}_{d}") for d in dims], F.col("star_mask").bitwiseOR(F.col("b")).alias(f"{tag2}_star_mask"))
+        rows = rows.select(*held, *[F.when(F.col("__b") != bit(dims, d), F.col(d)).alias(f"{tag2}_{d}") for d in dims], F.col("star_mask").bitwiseOR(F.col("__b")).alias(f"{tag2}_star_mask"))
         test = reduce(lambda x, y: x & y, [rows[f"{tag2}_{c}"].eqNullSafe(upper[c]) for c in names])
         return rows.join(upper, test)
 
