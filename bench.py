@@ -65,7 +65,7 @@ def main() -> None:
         core.QUERIES[name](spark, SF).write.format("noop").mode("overwrite").save()
         out[name] = round(time.time() - began, 2)
     small = synthetic(spark, 6, 6)
-    for t in ("0.47", "0.5", "0.6", "0.75", "0.9"):
+    for t in ("0.47", "0.6", "0.9"):
         run(small, t, f"6d_{t}", out, counts)
     for dims in (4, 8):
         run(synthetic(spark, dims, 6), "0.6", f"{dims}d_0.6", out, counts)
