@@ -1,54 +1,13 @@
-"""Shared-storage staging and small helpers of the training-data operators."""
+"""Small helpers of the training-data operators."""
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_LOCAL: dict[str, str] = {}
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: the session's spark.checkpoint.dir.
-
-    Only a single-process session (tests) may lack the setting; it then gets one
-    temporary folder, deleted at exit.
-    """
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if folder:
-        return folder.rstrip("/")
-    sc = spark.sparkContext
-    if not sc.master.startswith("local[") and sc.master != "local":
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    if sc.applicationId not in _LOCAL:
-        folder = tempfile.mkdtemp(prefix="minorlens-")
-        atexit.register(shutil.rmtree, folder, ignore_errors=True)
-        _LOCAL[sc.applicationId] = folder
-    return _LOCAL[sc.applicationId]
-
-
-def stage(df: DataFrame, label: str) -> DataFrame:
-    """Write to shared storage and read back: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/minorlens-{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out._staged_at = path
-    return out
-
+from minorlens.sources.staging import stage, unstage
 
-def unstage(df: DataFrame) -> None:
-    """Delete what stage() wrote; for tables that no later plan reads."""
-    path = getattr(df, "_staged_at", None)
-    if path:
-        jvm, sc = df.sparkSession._jvm, df.sparkSession.sparkContext
-        p = jvm.org.apache.hadoop.fs.Path(path)
-        p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
+__all__ = ["fresh", "stage", "table", "unstage", "utf8_size"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
