@@ -200,7 +200,7 @@ def test_encoder_equals_the_tokenizer():
     from tokenizers import Tokenizer
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
-    model, own = Tokenizer.from_file(path), packing.PretokenEncoder(path)
+    model, own = Tokenizer.from_file(path), packing.TextEncoder(path)
     for t in ["It's I'LL x'd", "ÀÉ²½ µm ª", "a<|endoftext|>b", "İ Σας", "x\x1cy", "e\u0301 é", "\u00a0a\u2003b", "naïve—test", "1234 5,6", "", "   "]:
         assert own.encode(t).tolist() == [*model.encode(t, add_special_tokens=False).ids, 1], t
 

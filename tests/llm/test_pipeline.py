@@ -2,7 +2,7 @@
 
 import corpus_pipeline
 from minorlens.llm.common import table
-from minorlens.llm.packing import PretokenEncoder
+from minorlens.llm.packing import TextEncoder
 
 
 def test_stages(spark, sf):
@@ -14,5 +14,5 @@ def test_stages(spark, sf):
         sizes.append(docs.count())
     assert all(a >= b for a, b in zip(sizes, sizes[1:])) and sizes[-1] > 0.5 * sizes[0]
     pieces = corpus_pipeline.STAGES[-1][1](spark, docs, sf).toPandas()
-    encoder = PretokenEncoder(corpus_pipeline._tokenizer_assets.path("word_bpe_49k.json"))
+    encoder = TextEncoder(corpus_pipeline._tokenizer_assets.path("word_bpe_49k.json"))
     assert pieces.groupby("doc_id").length.sum().to_dict() == {r.doc_id: len(encoder.encode(r.text)) for r in docs.collect()}
