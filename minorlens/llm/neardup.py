@@ -4,8 +4,8 @@ Equal sets of word shingles are one class from the start. Representatives of cla
 are branched recursively by selected minwise tokens: a node's path chooses a
 position of the minwise signature, and documents with one token there share a
 child. Small nodes compare their members exhaustively. Nodes that stay large to the
-depth limit are dense groups: members are compared with a few pivots, and whoever is
-not yet connected with the node's main component is then compared with all members.
+depth limit are dense groups: members are compared with the medoid, and whoever is
+not yet connected with the node's main component is then compared with all others.
 Independent trees repeat this to reach the target recall, and every link is confirmed
 on the full sets before components are formed.
 """
@@ -24,8 +24,8 @@ from pyspark.sql import functions as F
 
 from minorlens.llm.common import fresh, stage, unstage
 
-#: Words of a shingle, tokens of a signature, trees, depth, members of a small node, pivots of a dense node.
-SHINGLE, TOKENS, TREES, DEPTH, SMALL, PIVOTS = 5, 64, 14, 5, 10, 4
+#: Words of a shingle, tokens of a signature, trees, depth, members of a small node.
+SHINGLE, TOKENS, TREES, DEPTH, SMALL = 5, 64, 14, 5, 10
 #: Words that a worker remembers.
 CACHE_SIZE = 400_000
 
@@ -151,39 +151,51 @@ def _pairs_in_small(leaves: DataFrame, members: DataFrame, threshold: float) ->
     return rows.select(F.col("x.cid").alias("a"), F.col("y.cid").alias("b"))
 
 
-def _pairs_with_pivots(leaves: DataFrame, members: DataFrame, threshold: float) -> DataFrame:
-    """Each member of a dense node with the node's pivot, one of PIVOTS kinds."""
-    order = F.xxhash64("cid", F.pmod(F.xxhash64("path"), F.lit(PIVOTS)))
-    pivots = leaves.groupBy("path").agg(F.min_by("cid", order).alias("pivot"))
-    pairs = leaves.join(pivots, "path").where("cid <> pivot").select(F.least("cid", "pivot").alias("a"), F.greatest("cid", "pivot").alias("b")).distinct()
-    return _sketched(pairs, members, threshold)
+def _pairs_with_medoid(leaves: DataFrame, members: DataFrame, threshold: float) -> DataFrame:
+    """Each member of a dense node with the node's medoid.
 
-
-def _sketched(pairs: DataFrame, members: DataFrame, threshold: float) -> DataFrame:
-    """Pairs (a, b) whose sizes and signatures allow a link."""
+    The medoid agrees best with the commonest token at each position of the signature. In a
+    group of edited copies that is the original or its closest copy, which most members
+    link with even where edits of two copies add up to more than a link allows.
+    """
+    held = leaves.join(members, "cid")
+    centre = held.groupBy("path").agg(F.array(*[F.mode(F.get("sig", F.lit(k)), True) for k in range(TOKENS)]).alias("centre"))
+    agree = F.size(F.filter(F.zip_with("sig", "centre", lambda x, y: x == y), lambda same: same))
+    medoids = held.join(centre, "path").groupBy("path").agg(F.max_by("cid", F.struct(agree, "cid")).alias("medoid"))
+    pairs = leaves.join(medoids, "path").where("cid <> medoid").select(F.least("cid", "medoid").alias("a"), F.greatest("cid", "medoid").alias("b")).distinct()
     one = members.select(F.col("cid").alias("a"), F.col("n").alias("n1"), F.col("sig").alias("s1"))
     two = members.select(F.col("cid").alias("b"), F.col("n").alias("n2"), F.col("sig").alias("s2"))
     out = pairs.join(one, "a").join(two, "b")
     return out.where(_alike(F.col("s1"), F.col("s2"), F.col("n1"), F.col("n2"), threshold)).select("a", "b")
 
 
-def _pairs_left_over(leaves: DataFrame, members: DataFrame, links: DataFrame, threshold: float) -> DataFrame:
-    """Members outside the main component of their dense node, with all members of other components."""
+def _links_left_over(leaves: DataFrame, members: DataFrame, sets: DataFrame, links: DataFrame, per_cent: int) -> DataFrame:
+    """Links of members outside the main component of their dense node with members of other components.
+
+    Sizes, signatures and full sets are compared within the join, so it gives links alone.
+    """
     named = leaves.join(components(links), leaves["cid"] == F.col("node"), "left").select("path", "cid", F.coalesce("root", "cid").alias("root"))
     named = stage(named, "dense")
     main = named.groupBy("path", "root").agg(F.count("*").alias("k")).groupBy("path").agg(F.max_by("root", F.struct("k", "root")).alias("main"), F.count("*").alias("parts"))
-    split = stage(named.join(main.where("parts > 1"), "path").join(members, "cid"), "split")
-    rest = split.where("root <> main").select(F.col("path").alias("p"), F.col("cid").alias("x"), F.col("root").alias("rx"), F.col("n").alias("nx"), F.col("sig").alias("sx"))
-    on = (split["path"] == rest["p"]) & (split["root"] != rest["rx"]) & _alike(split["sig"], rest["sx"], split["n"], rest["nx"], threshold)
-    return rest.join(split, on).select(F.least("cid", "x").alias("a"), F.greatest("cid", "x").alias("b")).distinct()
+    split = stage(named.join(main.where("parts > 1"), "path").join(members, "cid").join(sets, "cid"), "split")
+    rest = split.where("root <> main").select(
+        F.col("path").alias("p"), F.col("cid").alias("x"), F.col("root").alias("rx"), F.col("n").alias("nx"), F.col("sig").alias("sx"), F.col("shingles").alias("hx"),
+    )
+    on = (split["path"] == rest["p"]) & (split["root"] != rest["rx"]) & _alike(split["sig"], rest["sx"], split["n"], rest["nx"], per_cent / 100)
+    linked = rest.join(split, on & _linked(split["shingles"], rest["hx"], per_cent))
+    return linked.select(F.least("cid", "x").alias("a"), F.greatest("cid", "x").alias("b")).distinct()
+
+
+def _linked(x: Column, y: Column, per_cent: int) -> Column:
+    both = F.size(F.array_intersect(x, y))
+    return 100 * both >= per_cent * (F.size(x) + F.size(y) - both)
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, per_cent: int) -> DataFrame:
     """Pairs whose full sets reach the similarity."""
     one = sets.select(F.col("cid").alias("a"), F.col("shingles").alias("x"))
     two = sets.select(F.col("cid").alias("b"), F.col("shingles").alias("y"))
-    both = F.size(F.array_intersect("x", "y"))
-    return pairs.join(one, "a").join(two, "b").where(100 * both >= per_cent * (F.size("x") + F.size("y") - both)).select("a", "b")
+    return pairs.join(one, "a").join(two, "b").where(_linked(F.col("x"), F.col("y"), per_cent)).select("a", "b")
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -201,11 +213,10 @@ def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 def components(links: DataFrame, limit: int = 60) -> DataFrame:
     """(node, root) of every linked node: the least node reachable, by alternating stars.
 
-    Each round points neighbours at the least one they see; it ends when a round
-    changes nothing. Only three numbers a round come to the driver.
+    Each round points neighbours at the least one they see; it ends when every node
+    points at a root. Only two numbers a round come to the driver.
     """
     edges = stage(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "edges")
-    state = None
     for _ in range(limit):
         both = edges.select("u", "v").union(edges.select("v", "u"))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
@@ -214,12 +225,11 @@ def components(links: DataFrame, limit: int = 60) -> DataFrame:
         down = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(down, "u").where("v <> m").select(F.greatest("v", "m").alias("u"), F.least("v", "m").alias("v"))
         new = stage(small.union(down.select("u", F.col("m").alias("v"))).distinct(), "edges")
-        now = tuple(new.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.count_distinct("u")).first())
         unstage(edges)
         edges = new
-        if now == state and now[0] == now[2]:
+        rows, nodes = edges.agg(F.count("*"), F.count_distinct("u")).first()
+        if rows == nodes and edges.join(edges.select(F.col("u").alias("v")), "v", "left_semi").isEmpty():
             break
-        state = now
     roots = edges.groupBy("u").agg(F.min("v").alias("root")).select(F.col("u").alias("node"), "root")
     return roots.union(roots.select("root", "root").distinct())
 
@@ -243,12 +253,11 @@ def near_duplicates(docs: DataFrame, per_cent: int = 80, text_col: str = "text",
     members = classes.select("cid", "n", "sig")
     leaves = leaf_nodes(classes.select("cid", "sig"), threshold)
     dense = stage(leaves.where(F.col("size") > SMALL).select("path", "cid"), "leaves")
-    pairs = stage(_pairs_in_small(leaves.where(F.col("size") <= SMALL), members, threshold).union(_pairs_with_pivots(dense, members, threshold)).distinct(), "pairs")
+    pairs = stage(_pairs_in_small(leaves.where(F.col("size") <= SMALL), members, threshold).union(_pairs_with_medoid(dense, members, threshold)).distinct(), "pairs")
     some = pairs.select(F.col("a").alias("cid")).union(pairs.select("b")).union(dense.select("cid")).distinct()
     sets = stage(full_sets(rows, classes.select("rk", "cid").join(some, "cid", "left_semi")), "full")
     links = stage(confirmed(pairs, sets, per_cent), "links")
-    more = _pairs_left_over(dense, members, links, threshold)
-    roots = components(links.union(confirmed(more, sets, per_cent)))
+    roots = components(links.union(_links_left_over(dense, members, sets, links, per_cent)))
     named = classes.join(roots, classes["cid"] == roots["node"], "left").select("digest", F.coalesce("root", "cid").alias("root"))
     rows = each.select("rk", "id", "n_shingles", "digest").join(named, "digest", "left")
     ids = stage(rows.where("root is not null").groupBy("root").agg(F.min("id").alias("least")), "ids")
