@@ -7,120 +7,119 @@ the ranking of the document's own most frequent n-grams.
 
 from __future__ import annotations
 
-import re
-from collections import Counter
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
-import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from minorlens.llm.common import fresh
 
-LETTERS = re.compile(r"[^\W\d_]+")
-#: Lengths of n-grams, ranks in a profile, n-grams a worker remembers, words counted before a flush.
-SIZES, RANKS, REMEMBERED, WORDS = (1, 2, 3, 4), 300, 1_500_000, 150_000
+#: Ranks in a profile; n-gram counts of texts gathered before they are merged.
+RANKS, GATHERED = 300, 1_000_000
 UNDETERMINED = "und"
+#: Stands for the ends of words; no letter has this code. A character takes 21 bits of an n-gram's key.
+BLANK, BITS = 1, 21
 
 
-def grams_of(word: str) -> list[str]:
-    """All n-grams of a word between blanks."""
-    padded = f" {word} "
-    return [padded[i:i + n] for n in SIZES for i in range(len(padded) - n + 1) if padded[i:i + n] != " "]
+@lru_cache(maxsize=1)
+def _letters() -> np.ndarray:
+    return np.fromiter((chr(i).isalpha() for i in range(0x110000)), bool, 0x110000)
 
 
-def learn_profiles(train: DataFrame, lang_col: str = "lang", text_col: str = "text") -> dict[str, list[str]]:
-    """language -> its RANKS most frequent n-grams, most frequent first, over all rows.
+def gram_counts(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """Keys (ascending) and counts of the n-grams of 1 to 3 characters of a whole text's words.
+
+    Words are runs of letters, lower-cased, with a blank at either end; n-grams reach
+    across no word's end. No letters: nothing.
+    """
+    codes = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), "<u4").astype(np.int64)
+    c = np.full(len(codes) + 2, BLANK, np.int64)
+    letter = _letters()[codes]
+    c[1:-1][letter] = codes[letter]
+    word = c != BLANK
+    c = c[np.concatenate([[True], word[1:] | word[:-1]])]
+    word = c != BLANK
+    if not word.any():
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    two = (c[:-1] << BITS) | c[1:]
+    three = ((two[:-1] << BITS) | c[2:])[word[1:-1]]
+    return np.unique(np.concatenate([c[word], two, three]), return_counts=True)
+
+
+def ranking(grams: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The RANKS most frequent n-grams, most frequent first; ties by key."""
+    if len(grams) > RANKS:
+        least = np.partition(counts, len(counts) - RANKS)[-RANKS]
+        over = counts > least
+        over[np.flatnonzero(counts == least)[: RANKS - int(over.sum())]] = True
+        grams, counts = grams[over], counts[over]
+    return grams[np.argsort(-counts, kind="stable")]
+
+
+def learn_profiles(train: DataFrame, lang_col: str = "lang", text_col: str = "text") -> dict[str, list[int]]:
+    """language -> keys of its RANKS most frequent n-grams, most frequent first, over all rows.
 
     Rows without language or text teach nothing. Counts are summed in each task and
-    then per (language, n-gram); ties go to the n-gram that sorts first.
+    then per (language, n-gram); ties go to the smaller key.
     """
 
     def local(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        words: dict[str, Counter[str]] = {}
-
-        def flushed() -> pd.DataFrame:
-            rows = []
-            for lang, seen in words.items():
-                grams: Counter[str] = Counter()
-                for word, n in seen.items():
-                    for g in grams_of(word):
-                        grams[g] += n
-                rows += [(lang, g, n) for g, n in grams.items()]
-            words.clear()
-            return pd.DataFrame(rows, columns=["lang", "gram", "n"])
+        held: dict[str, list[tuple[np.ndarray, np.ndarray]]] = {}
+
+        def merged(lang: str) -> tuple[np.ndarray, np.ndarray]:
+            keys, counts = (np.concatenate(x) for x in zip(*held[lang]))
+            grams, where = np.unique(keys, return_inverse=True)
+            return grams, np.bincount(where, weights=counts).astype(np.int64)
 
+        size = 0
         for batch in batches:
             for lang, text in zip(batch["lang"], batch["text"]):
-                words.setdefault(lang, Counter()).update(LETTERS.findall(text.lower()))
-            if sum(map(len, words.values())) > WORDS:
-                yield flushed()
-        yield flushed()
+                found = gram_counts(text)
+                held.setdefault(lang, []).append(found)
+                size += len(found[0])
+                if size > GATHERED:
+                    held = {x: [merged(x)] for x in held}
+                    size = 0
+        for lang in held:
+            grams, counts = merged(lang)
+            yield pd.DataFrame({"lang": lang, "gram": grams, "n": counts})
 
     rows = train.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).dropna()
-    counts = rows.mapInPandas(local, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    counts = rows.mapInPandas(local, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     order = Window.partitionBy("lang").orderBy(F.desc("n"), "gram")
     top = counts.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= RANKS)
-    out: dict[str, list[str]] = {}
+    out: dict[str, list[int]] = {}
     for r in sorted(top.collect(), key=lambda r: (r["lang"], r["rank"])):
         out.setdefault(r["lang"], []).append(r["gram"])
     return out
 
 
 class Identifier:
-    """Out-of-place distances of texts to profiles; n-grams get numbers as they come."""
+    """Out-of-place distances of texts to profiles."""
 
-    def __init__(self, profiles: dict[str, list[str]]):
+    def __init__(self, profiles: dict[str, list[int]]):
         self.langs = sorted(profiles)
-        self.ranks = [{g: i for i, g in enumerate(profiles[lang])} for lang in self.langs]
-        self._forget()
-
-    def _forget(self) -> None:
-        self.number: dict[str, int] = {}
-        self.words: dict[str, np.ndarray] = {}
-        self.tie = np.zeros(4096, np.uint32)
-        self.place = np.full((len(self.langs), 4096), RANKS, np.int32)
-
-    def _gram(self, g: str) -> int:
-        i = self.number.setdefault(g, len(self.number))
-        if i >= len(self.tie):
-            self.tie = np.concatenate([self.tie, np.zeros_like(self.tie)])
-            self.place = np.concatenate([self.place, np.full_like(self.place, RANKS)], axis=1)
-        self.tie[i] = xxhash.xxh32_intdigest(g)
-        for k, rank in enumerate(self.ranks):
-            self.place[k, i] = rank.get(g, RANKS)
-        return i
-
-    def _word(self, word: str) -> np.ndarray:
-        number = self.number
-        ids = np.array([number[g] if g in number else self._gram(g) for g in grams_of(word)], np.int64)
-        if len(word) <= 40:
-            self.words[word] = ids
-        return ids
+        self.places = []
+        for lang in self.langs:
+            keys = np.array(profiles[lang], np.int64)
+            order = np.argsort(keys)
+            self.places.append((keys[order], order))
 
     def distances(self, text: str | None) -> np.ndarray | None:
         """Per language, 0 (in place) to 1 (nothing in common); None without letters."""
-        seen = Counter(LETTERS.findall(text.lower())) if text else None
-        if not seen:
+        grams, counts = gram_counts(text or "")
+        if not len(grams):
             return None
-        if len(self.number) > REMEMBERED:
-            self._forget()
-        words = self.words
-        ids = [words[w] if w in words else self._word(w) for w in seen]
-        weight = np.repeat(np.fromiter(seen.values(), np.int64, len(seen)), [len(x) for x in ids])
-        grams, where = np.unique(np.concatenate(ids), return_inverse=True)
-        count = np.bincount(where, weights=weight).astype(np.int64)
-        key = (count << 32) | self.tie[grams].astype(np.int64)
-        if len(key) > RANKS:
-            best = np.argpartition(key, len(key) - RANKS)[-RANKS:]
-            grams, key = grams[best], key[best]
-        grams = grams[np.argsort(key)[::-1]]
-        at = self.place[:, grams]
-        off = np.where(at == RANKS, RANKS, np.abs(at - np.arange(len(grams), dtype=np.int32)))
-        return off.sum(axis=1) / (RANKS * len(grams))
+        grams = ranking(grams, counts)
+        own, off = np.arange(len(grams)), np.zeros(len(self.langs))
+        for k, (keys, order) in enumerate(self.places):
+            at = np.minimum(np.searchsorted(keys, grams), len(keys) - 1)
+            off[k] = np.where(keys[at] == grams, np.abs(order[at] - own), RANKS).sum()
+        return off / (RANKS * len(grams))
 
     def predict(self, text: str | None) -> tuple[str, float]:
         d = self.distances(text) if self.langs else None
@@ -133,7 +132,7 @@ class Identifier:
         return self.langs[order[0]], b / (a + b) if a + b else 0.5
 
 
-def language(spark: SparkSession, profiles: dict[str, list[str]], text: Column) -> Column:
+def language(spark: SparkSession, profiles: dict[str, list[int]], text: Column) -> Column:
     """struct(lang, score) of a whole text; (und, 0) without letters.
 
     The score compares the runner-up's distance with the winner's: 0.5 is a tie.
