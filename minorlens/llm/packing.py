@@ -31,12 +31,12 @@ _numbers = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.c
 PRETOKEN = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_letters}]+|[{_numbers}]|[^\s{_letters}{_numbers}]+")
 
 #: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, closing id.
-WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CLOSING_ID = 2048, 1 << 20, 4096, 24, 700_000, 1
+WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CLOSING_ID = 2048, 1 << 20, 4096, 24, 850_000, 1
 #: BM25 saturation and length weight.
 K1, LENGTH_WEIGHT = 1.2, 0.75
 
 
-class PretokenEncoder(dict):
+class TextEncoder(dict):
     """Ids of whole texts, from a table of the ids of their pre-tokens.
 
     The tokenizer lower-cases, cuts a text into pre-tokens and merges within each. Texts
@@ -86,9 +86,9 @@ class PretokenEncoder(dict):
 
 
 @lru_cache(maxsize=2)
-def encoder_of(path: str) -> PretokenEncoder:
+def encoder_of(path: str) -> TextEncoder:
     """One table for all tasks of a worker process."""
-    return PretokenEncoder(path)
+    return TextEncoder(path)
 
 
 def tokenised(docs: DataFrame, tokenizer_path: str, text_col: str, id_col: str) -> DataFrame:
@@ -111,10 +111,10 @@ def document_frequencies(tokens: DataFrame) -> np.ndarray:
         seen = np.zeros(1 << 16, np.int64)
         for batch in batches:
             for ids in batch["ids"]:
-                terms = np.unique(np.frombuffer(ids, "<u4"))
-                if terms[-1] >= len(seen):
-                    seen = np.concatenate([seen, np.zeros(int(terms[-1]) + 1 - len(seen), np.int64)])
-                seen[terms] += 1
+                terms = np.frombuffer(ids, "<u4")
+                if (top := int(terms.max())) >= len(seen):
+                    seen = np.concatenate([seen, np.zeros(top + 1 - len(seen), np.int64)])
+                seen[terms] += 1  # repeated indices count once
         terms = np.flatnonzero(seen)
         yield pd.DataFrame({"term": terms, "df": seen[terms]})
 
