@@ -1,11 +1,12 @@
 """Retrieval packing: windows filled with lexically close documents.
 
-Documents are tokenised once and dealt into shards of about equal token mass. Each
+Documents are tokenised once and routed by their vocabulary into shards of about equal
+token mass: projections of their BM25 weights descend a tree of two-way splits. Each
 shard builds a BM25 inverted index whose document frequencies are those of the whole
 corpus (terms are vocabulary ids, so that table has a fixed bound). A seed document
-opens a window; its unused BM25 neighbours fill it, best first. A document that does
-not fit is cut, and its rest is the seed of the next window, so only the last window
-of a shard can have padding.
+opens a window; its unused BM25 neighbours in the shard fill it, best first. A document
+that does not fit is cut, and its rest is the seed of the next window, so only the last
+window of a shard can have padding.
 """
 
 from __future__ import annotations
@@ -31,7 +32,9 @@ _numbers = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.c
 PRETOKEN = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_letters}]+|[{_numbers}]|[^\s{_letters}{_numbers}]+")
 
 #: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, closing id.
-WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CLOSING_ID = 2048, 1 << 20, 4096, 24, 850_000, 1
+WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CLOSING_ID = 2048, 1 << 22, 4096, 24, 850_000, 1
+#: Dimensions of a projection, documents that the splits are learned from, passes of a split, excess from which a shard is dealt again.
+SKETCH, LEARN_FROM, PASSES, EXCESS = 64, 1 << 15, 6, 1.5
 #: BM25 saturation and length weight.
 K1, LENGTH_WEIGHT = 1.2, 0.75
 
@@ -108,6 +111,7 @@ def document_frequencies(tokens: DataFrame) -> np.ndarray:
     """In how many documents each id occurs; as long as the largest id, so bounded by the vocabulary."""
 
     def local(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        encoder_of.cache_clear()  # all texts are encoded by now, and the table takes more room than a shard
         seen = np.zeros(1 << 16, np.int64)
         for batch in batches:
             for ids in batch["ids"]:
@@ -125,6 +129,87 @@ def document_frequencies(tokens: DataFrame) -> np.ndarray:
     return out
 
 
+def bm25(tf: np.ndarray, length: np.ndarray | int, mean_length: float) -> np.ndarray:
+    return tf * (K1 + 1) / (tf + K1 * (1 - LENGTH_WEIGHT + LENGTH_WEIGHT * length / mean_length))
+
+
+@lru_cache(maxsize=1)
+def _directions(terms: int) -> np.ndarray:
+    """A fixed random direction of each term."""
+    return np.random.Generator(np.random.Philox(17)).standard_normal((terms, SKETCH), np.float32)
+
+
+def sketch(ids: np.ndarray, idf: np.ndarray, mean_length: float) -> np.ndarray:
+    """Projection of a document's BM25 weights, of length 1; equal documents have equal ones."""
+    terms, tf = np.unique(ids, return_counts=True)
+    out = (idf[terms] * bm25(tf, len(ids), mean_length)).astype(np.float32) @ _directions(len(idf))[terms]
+    return out / max(float(np.linalg.norm(out)), 1e-9)
+
+
+def learn_splits(sketches: np.ndarray, mass: np.ndarray, ties: np.ndarray, n_shards: int) -> list[tuple]:
+    """Nodes (direction, bar, tie bar, left, right); a child below 0 is shard -1 - child.
+
+    Each split runs between two means of its documents and halves their mass; equal
+    documents at the bar are parted by their tie numbers.
+    """
+    nodes: list[tuple] = []
+    next_shard = 0
+
+    def grow(rows: np.ndarray, shards: int) -> int:
+        nonlocal next_shard
+        if shards == 1:
+            next_shard += 1
+            return -next_shard
+        x = sketches[rows]
+        direction, bar, tie = np.zeros(sketches.shape[1], np.float32), 0.0, 0.5
+        if len(rows):
+            a = x[0]
+            b = x[int(np.argmin(x @ a))]
+            for _ in range(PASSES):
+                near = x @ (a - b) >= 0
+                if near.all() or not near.any():
+                    break
+                a, b = x[near].mean(axis=0), x[~near].mean(axis=0)
+            direction = (b - a).astype(np.float32)
+            along = _along(x, direction)
+            order = np.lexsort((ties[rows], along))
+            upto = np.cumsum(mass[rows][order])
+            cut = min(int(np.searchsorted(upto, upto[-1] * (shards // 2) / shards)), len(rows) - 1)
+            bar, tie = float(along[order[cut]]), float(ties[rows][order[cut]])
+            left = np.zeros(len(rows), bool)
+            left[order[:cut + 1]] = True
+        else:
+            left = np.zeros(0, bool)
+        at = len(nodes)
+        nodes.append(())
+        nodes[at] = (direction, bar, tie, grow(rows[left], shards // 2), grow(rows[~left], shards - shards // 2))
+        return at
+
+    grow(np.arange(len(sketches)), n_shards)
+    return nodes
+
+
+def _along(x: np.ndarray, direction: np.ndarray) -> np.ndarray:
+    """Places along a direction, coarse enough for equal sketches to be equal in any batch."""
+    return np.round((x @ direction).astype(np.float64), 4)
+
+
+def routed(sketches: np.ndarray, ties: np.ndarray, nodes: list[tuple]) -> np.ndarray:
+    """The shard of each document."""
+    out = np.zeros(len(sketches), np.int64)
+    todo = [(0, np.arange(len(sketches)))] if nodes else []
+    while todo:
+        at, rows = todo.pop()
+        if at < 0:
+            out[rows] = -1 - at
+            continue
+        direction, bar, tie, a, b = nodes[at]
+        along = _along(sketches[rows], direction)
+        left = (along < bar) | ((along == bar) & (ties[rows] <= tie))
+        todo += [(a, rows[left]), (b, rows[~left])]
+    return out
+
+
 class ShardIndex:
     """BM25 over the documents of one shard, with the corpus's frequencies."""
 
@@ -133,7 +218,7 @@ class ShardIndex:
         doc = np.repeat(np.arange(len(docs)), [len(t) for t in self.terms])
         term, tf = np.concatenate(self.terms), np.concatenate(tfs).astype(np.float32)
         length = np.array([len(d) for d in docs], np.float32)[doc]
-        weight = idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - LENGTH_WEIGHT + LENGTH_WEIGHT * length / mean_length))
+        weight = idf[term] * bm25(tf, length, mean_length)
         order = np.argsort(term, kind="stable")
         self.doc, self.weight = doc[order], weight[order].astype(np.float32)
         self.bounds = np.searchsorted(term[order], np.arange(len(idf) + 1))
@@ -198,6 +283,45 @@ def fill_windows(lengths: list[int], scores, window: int = WINDOW) -> list[tuple
             ranking[used] = -np.inf
 
 
+def in_shards(tokens: DataFrame, idf: np.ndarray, mean_length: float, n_shards: int, rows: int, shard_tokens: int) -> DataFrame:
+    """(key, at, ids, shard): documents of like vocabulary in one shard.
+
+    The splits are learned from LEARN_FROM documents at most and hold for all. A shard
+    that comes out beyond EXCESS times its bounds is dealt into several by position.
+    """
+    if n_shards == 1:
+        return tokens.select("key", "at", "ids", F.lit(0).cast("long").alias("shard"))
+    spark = tokens.sparkSession
+    tie = (F.pmod(F.xxhash64("at", F.lit(1)), F.lit(1 << 30)) / (1 << 30)).alias("tie")
+    given = spark.sparkContext.broadcast((idf, mean_length))
+
+    def sketched(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for t in batches:
+            yield pd.DataFrame({"sketch": [sketch(np.frombuffer(x, "<u4"), *given.value).tobytes() for x in t["ids"]], "n": t["n"], "tie": t["tie"]})
+
+    some = tokens.where(F.pmod(F.xxhash64("at"), F.lit(rows)) < LEARN_FROM)
+    learned = some.select("ids", "n", tie).mapInPandas(sketched, "sketch binary, n long, tie double").toPandas()
+    mean_tokens = float(learned["n"].mean())  # splits balance tokens and documents alike
+    vectors = np.frombuffer(b"".join(learned["sketch"]), np.float32).reshape(-1, SKETCH)
+    splits = spark.sparkContext.broadcast(learn_splits(vectors, learned["n"].to_numpy() + mean_tokens, learned["tie"].to_numpy(), n_shards))
+
+    @F.pandas_udf("long")
+    def route(ids: pd.Series, ties: pd.Series) -> pd.Series:
+        if not len(ids):
+            return pd.Series([], dtype="int64")
+        encoder_of.cache_clear()
+        return pd.Series(routed(np.stack([sketch(np.frombuffer(x, "<u4"), *given.value) for x in ids]), ties.to_numpy(), splits.value))
+
+    held = tokens.select("n", route("ids", tie).alias("shard")).groupBy("shard").agg(F.sum("n"), F.count("*")).collect()
+    dealt = tokens.select("key", "at", "ids", route("ids", tie).alias("shard"))
+    over = [(s, math.ceil(max(n / shard_tokens, k / SHARD_DOCS))) for s, n, k in held if max(n / shard_tokens, k / SHARD_DOCS) > EXCESS]
+    if over:  # at most one row a shard
+        again = spark.createDataFrame(over, "shard long, pieces long")
+        dealt = dealt.join(F.broadcast(again), "shard", "left")
+        dealt = dealt.withColumn("shard", F.col("shard") + n_shards * F.pmod(F.xxhash64("at"), F.coalesce("pieces", F.lit(1))))
+    return dealt.select("key", "at", "ids", "shard")
+
+
 def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, shard_tokens: int = SHARD_TOKENS,
          text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """One row per piece: id_col, start, length, ids (binary), doc_tokens, sequence_id, offset.
@@ -213,10 +337,12 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, shard_token
     frequencies = document_frequencies(tokens)
     idf = np.log1p((rows - frequencies + 0.5) / (frequencies + 0.5)).astype(np.float32)
     n_shards = max(1, math.ceil(total / shard_tokens), math.ceil(rows / SHARD_DOCS))
+    dealt = in_shards(tokens, idf, total / max(rows, 1), n_shards, rows, shard_tokens)
     shared = spark.sparkContext.broadcast((idf, total / max(rows, 1)))
     key_type = docs.schema[id_col].dataType.simpleString()
 
     def packed(pdf: pd.DataFrame) -> pd.DataFrame:
+        encoder_of.cache_clear()
         pdf = pdf.sort_values("at", kind="stable").reset_index(drop=True)
         idf, mean_length = shared.value
         ids = [np.frombuffer(x, "<u4") for x in pdf["ids"]]
@@ -225,6 +351,5 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, shard_token
         rows = [(pdf["key"].iat[i], s, k, ids[i][s:s + k].tobytes(), len(ids[i]), (shard << 32) + q, o) for i, s, k, q, o in pieces]
         return pd.DataFrame(rows, columns=["key", "start", "length", "ids", "doc_tokens", "sequence_id", "offset"])
 
-    dealt = tokens.select("key", "at", "ids", F.pmod(F.xxhash64("at"), F.lit(n_shards)).alias("shard"))
     out = dealt.groupBy("shard").applyInPandas(packed, f"key {key_type}, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")
     return out.withColumnRenamed("key", id_col)

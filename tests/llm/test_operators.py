@@ -211,6 +211,37 @@ def test_windows_prefer_neighbours():
     assert [(p[0], p[3]) for p in pieces] == [(0, 0), (2, 0), (1, 1), (3, 1)]
 
 
+def test_packing_brings_neighbours_into_one_shard(spark):
+    """120 topics with words of their own: brute-force BM25 neighbours share a shard, wherever their rows lie."""
+    rng = np.random.default_rng(4)
+    words = ["".join(rng.choice(list("abcdefgh"), 6)) for _ in range(120 * 12)]
+    rows = [(i, " ".join(rng.choice(words[i % 120 * 12:i % 120 * 12 + 12], 60))) for i in range(960)]
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    out = packing.pack(spark.createDataFrame(rows, "doc_id long, text string").repartition(7), path, window=512, shard_tokens=16_384).toPandas()
+    shard = (out.sequence_id.to_numpy() >> 32)[np.argsort(out.doc_id, kind="stable")]
+    shard = pd.Series(shard, index=np.sort(out.doc_id)).groupby(level=0).first()
+    assert out.groupby("doc_id").length.sum().sum() == out.drop_duplicates("doc_id").doc_tokens.sum() and len(shard) == 960
+    ids = [packing.encoder_of(path).encode(t) for _, t in rows]
+    seen = np.bincount(np.concatenate([np.unique(x) for x in ids]))
+    index = packing.ShardIndex(ids, np.log1p((960 - seen + 0.5) / (seen + 0.5)).astype(np.float32), float(np.mean([len(x) for x in ids])))
+    together = []
+    for i in range(0, 960, 5):
+        scores = np.zeros(960)
+        for t in index.terms[i]:
+            scores[index.doc[index.bounds[t]:index.bounds[t + 1]]] += index.weight[index.bounds[t]:index.bounds[t + 1]]
+        scores[i] = -1
+        together += (shard[np.argsort(-scores)[:7]] == shard[i]).tolist()
+    assert shard.nunique() > 5
+    assert np.mean(together) > 0.8
+
+
+def test_packing_parts_crowds_of_equal_documents(spark):
+    rows = spark.range(3000).select(F.col("id").alias("doc_id"), F.lit("one text for all of them " * 4).alias("text"))
+    out = packing.pack(rows, _tokenizer_assets.path("word_bpe_49k.json"), window=512, shard_tokens=8192).toPandas()
+    mass = out.groupby(out.sequence_id // 2**32).length.sum()
+    assert len(mass) > 3 and mass.max() <= 2 * 8192 and out.doc_id.nunique() == 3000
+
+
 def test_chat_round_trip(spark):
     said = "</s>[INST] ok [/INST] ~1 ~0 <|turn|> <<SYS>>~"
     rows = [(1, 0, "system", "be kind"), (1, 1, "user", said), (1, 2, "assistant", said), (1, 3, "user", None), (1, 4, "assistant", "w " * 900), (1, 5, None, "x"), (1, 5, None, "x"),
