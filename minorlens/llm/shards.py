@@ -3,8 +3,9 @@
 How many rows of each input partition go to each shard is drawn on the driver from
 the exact law of a uniform shuffle (a matrix of partitions x shards, never of rows).
 Each partition permutes its rows locally and deals them out by its row of the
-matrix; after the one exchange the rows are permuted again inside small buckets of
-each shard, so no task holds a whole shard. Shard sizes differ by one row at most.
+matrix, and places are permuted again inside small buckets of each shard, so no task
+holds a whole shard. All this is settled on numbers of the rows, written once with them;
+the rows themselves are exchanged once. Shard sizes differ by one row at most.
 """
 
 from __future__ import annotations
@@ -64,57 +65,44 @@ def even_targets(total: int, n_shards: int) -> list[int]:
     return [total // n_shards + (j < total % n_shards) for j in range(n_shards)]
 
 
-def _repeatable(df: DataFrame) -> bool:
-    """The plan is a scan with nothing that could deal rows out otherwise when read again."""
-    plan = df._jdf.queryExecution().optimizedPlan()
-    names = set()
-    todo = [plan]
-    while todo:
-        node = todo.pop()
-        names.add(node.nodeName())
-        children = node.children()
-        todo += [children.apply(i) for i in range(children.size())]
-    return all(n.startswith(("Project", "Filter", "LogicalRelation", "Relation", "LogicalRDD", "LocalRelation")) for n in names)
-
-
 def uniform_shards(df: DataFrame, n_shards: int = 8, seed: int = 20_231, shard_col: str = "shard", slot_col: str = "slot") -> DataFrame:
     """df, dealt uniformly at random into shards 0..n-1, with gapless slots from 0 in each.
 
     Any rows do: nulls, repeated rows and ties are dealt by position, not by value.
     An empty table gives an empty result; with fewer rows than shards some shards
-    are empty. Columns called shard_col or slot_col are replaced. Rows are read
-    twice; a plan other than a plain scan is first written to shared storage, so
-    that both readings meet the same rows in the same partitions.
+    are empty. Columns called shard_col or slot_col are replaced. Rows are first
+    written to shared storage with their partition and position, so that every later
+    reading meets the same numbers however it is cut into tasks.
     """
     df = df.drop(shard_col, slot_col)
-    if not _repeatable(df):
-        df = stage(df, "shards")
     spark = df.sparkSession
     part, at, rank, cum, sub, base, tie = fresh(df, "part", "at", "rank", "cum", "sub", "base", "tie")
-    counted = df.select(F.spark_partition_id().alias(part)).groupBy(part).count().collect()
-    sizes = {r[0]: r[1] for r in counted}
+    rows = stage(df.withColumn(part, F.spark_partition_id()).withColumn(at, F.monotonically_increasing_id()), "shards")
+    sizes = {r[0]: r[1] for r in rows.groupBy(part).count().collect()}
     parts = sorted(sizes)
     total = sum(sizes.values())
-    matrix = communication_matrix([sizes[p] for p in parts], even_targets(total, n_shards), seed)
+    targets = even_targets(total, n_shards)
+    matrix = communication_matrix([sizes[p] for p in parts], targets, seed)
     edges = [(p, [int(x) for x in np.cumsum(row)]) for p, row in zip(parts, matrix)]
     edge_table = spark.createDataFrame(edges, T.StructType([T.StructField(part, T.IntegerType()), T.StructField(cum, T.ArrayType(T.LongType()))]))
     n_sub = max(1, math.ceil(len(parts) / n_shards))
 
-    def dealt(rows: DataFrame) -> DataFrame:
-        rows = rows.withColumn(part, F.spark_partition_id()).withColumn(at, F.monotonically_increasing_id())
-        rows = rows.withColumn(tie, F.xxhash64(F.lit(seed), F.col(at))).sortWithinPartitions(tie, at)
-        rows = rows.withColumn(rank, F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1)))
-        # partitions x shards numbers: bounded by the scan's own task list
-        rows = rows.join(F.broadcast(edge_table), part)
-        rows = rows.withColumn(shard_col, F.size(F.filter(cum, lambda c: c <= F.col(rank))).cast("int"))
-        return rows.withColumn(sub, F.pmod(F.xxhash64(F.lit(seed + 1), F.col(at)), F.lit(n_sub)).cast("int")).drop(part, cum, rank)
-
-    filled = dealt(df.select()).groupBy(shard_col, sub).count().collect()
+    within = Window.partitionBy(part).orderBy(tie, at)
+    keys = rows.select(part, at, F.xxhash64(F.lit(seed), F.col(at)).alias(tie)).withColumn(rank, F.row_number().over(within) - 1)
+    # partitions x shards numbers: bounded by the scan's own task list
+    keys = keys.join(F.broadcast(edge_table), part, "left")
+    keys = keys.withColumn(shard_col, F.size(F.filter(cum, lambda c: c <= F.col(rank))).cast("int"))
+    keys = stage(keys.select(at, shard_col, F.pmod(F.xxhash64(F.lit(seed + 1), F.col(at)), F.lit(n_sub)).cast("int").alias(sub)), "dealt")
     offsets, held = [], [0] * n_shards
-    for shard, bucket, n in sorted(map(tuple, filled)):
+    for shard, bucket, n in sorted(map(tuple, keys.groupBy(shard_col, sub).count().collect())):
+        if not 0 <= shard < n_shards:
+            raise RuntimeError(f"a row was dealt to shard {shard} of {n_shards}")
         offsets.append((shard, bucket, held[shard]))
         held[shard] += n
+    if held != targets:
+        raise RuntimeError(f"shards hold {held} rows, not {targets}")
     offset_table = spark.createDataFrame(offsets, f"`{shard_col}` int, `{sub}` int, `{base}` long")
     order = Window.partitionBy(shard_col, sub).orderBy(F.xxhash64(F.lit(seed + 2), F.col(at)), at)
-    out = dealt(df).withColumn(rank, F.row_number().over(order)).join(F.broadcast(offset_table), [shard_col, sub])
-    return out.withColumn(slot_col, (F.col(base) + F.col(rank) - 1).cast("long")).select(*df.columns, shard_col, slot_col)
+    slots = keys.withColumn(rank, F.row_number().over(order)).join(F.broadcast(offset_table), [shard_col, sub])
+    slots = slots.select(at, shard_col, (F.col(base) + F.col(rank) - 1).cast("long").alias(slot_col))
+    return rows.join(slots, at).select(*df.columns, shard_col, slot_col)

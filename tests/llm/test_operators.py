@@ -55,6 +55,26 @@ def test_shards_are_uniform_and_exact(docs, empty):
     assert shards.uniform_shards(empty).count() == 0
 
 
+def test_shards_survive_another_cut_of_the_scan(spark, tmp_path, monkeypatch):
+    """The scan is planned with other partitions after the first reading, as when executors come or go."""
+    spark.range(4000).repartition(6).write.parquet(str(tmp_path / "t"))
+    real, key = shards.communication_matrix, "spark.sql.files.minPartitionNum"
+
+    def cut_anew(*args):
+        spark.conf.set(key, "12")
+        return real(*args)
+
+    monkeypatch.setattr(shards, "communication_matrix", cut_anew)
+    spark.conf.set(key, "1")
+    try:
+        out = shards.uniform_shards(spark.read.parquet(str(tmp_path / "t")), n_shards=8).toPandas()
+    finally:
+        spark.conf.unset(key)
+    assert sorted(out.id) == list(range(4000))
+    for s, g in out.groupby("shard"):
+        assert 0 <= s < 8 and sorted(g.slot) == list(range(500))
+
+
 def test_communication_matrix_keeps_margins_and_law():
     m = shards.communication_matrix([7, 0, 13, 5], [9, 8, 8], 3)
     assert m.sum(axis=1).tolist() == [7, 0, 13, 5] and m.sum(axis=0).tolist() == [9, 8, 8]
