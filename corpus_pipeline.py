@@ -22,8 +22,8 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Without documents that have no letters to tell a language by."""
-    return langid.with_language(docs, docs).where(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
+    """Without documents in none of the languages that the corpus teaches."""
+    return langid.in_learned_languages(docs, docs)
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

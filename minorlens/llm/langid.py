@@ -21,6 +21,8 @@ from minorlens.llm.common import fresh
 #: Ranks in a profile; n-gram counts of texts gathered before they are merged.
 RANKS, GATHERED = 300, 1_000_000
 UNDETERMINED = "und"
+#: Training rows of a length from which its bar is taken, quartile ranges that a bar lies over the upper quartile, least such range.
+CALIBRATION, FENCE, LEAST_RANGE = 30, 3.0, 0.02
 #: Stands for the ends of words; no letter has this code. A character takes 21 bits of an n-gram's key.
 BLANK, BITS = 1, 21
 
@@ -160,3 +162,51 @@ def with_language(docs: DataFrame, train: DataFrame, lang_col: str = "lang", tex
     (tmp,) = fresh(docs, "guess")
     out = docs.withColumn(tmp, language(docs.sparkSession, profiles, F.col(text_col)))
     return out.withColumn(pred_col, F.col(f"{tmp}.lang")).withColumn(score_col, F.col(f"{tmp}.score")).drop(tmp)
+
+
+def evidence(spark: SparkSession, profiles: dict[str, list[int]], text: Column) -> Column:
+    """struct(distance, size): the least out-of-place distance, and the doublings of the n-grams it rests on; nulls without letters."""
+    shared = spark.sparkContext.broadcast(profiles)
+
+    @F.pandas_udf("distance double, size int")
+    def measure(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        model = Identifier(shared.value)
+        for texts in batches:
+            rows = []
+            for t in texts:
+                d = model.distances(t)
+                rows.append((None, None) if d is None else (float(d.min()), min(len(gram_counts(t)[0]), RANKS).bit_length()))
+            yield pd.DataFrame({"distance": [r[0] for r in rows], "size": pd.array([r[1] for r in rows], "Int32")})
+
+    return measure(text)
+
+
+def distance_bars(train: DataFrame, profiles: dict[str, list[int]], lang_col: str = "lang", text_col: str = "text") -> list[float]:
+    """For each size of evidence, the distance beyond which a text is in no learned language.
+
+    FENCE quartile ranges over the upper quartile of the training rows of that size, so
+    that stray texts among them do not lift it. Sizes with few rows take the bar of the
+    next size that has enough, shorter ones first, or their own if that is wider.
+    """
+    rows = train.where(F.col(lang_col).isNotNull()).select(evidence(train.sparkSession, profiles, F.col(text_col)).alias("e")).where("e.size IS NOT NULL")
+    found = rows.groupBy("e.size").agg(F.count("*").alias("n"), F.percentile_approx("e.distance", [0.25, 0.75], 10_000).alias("q")).collect()
+    own = {r["size"]: r["q"][1] + FENCE * max(r["q"][1] - r["q"][0], LEAST_RANGE) for r in found}
+    known = {r["size"]: own[r["size"]] for r in found if r["n"] >= CALIBRATION}
+    if not known:
+        return [1.0] * (RANKS.bit_length() + 1)
+    bars = [known[max((k for k in known if k <= size), default=min(known))] for size in range(RANKS.bit_length() + 1)]
+    return [b if size in known else max(b, own.get(size, b)) for size, b in enumerate(bars)]
+
+
+def in_learned_languages(docs: DataFrame, train: DataFrame, lang_col: str = "lang", text_col: str = "text") -> DataFrame:
+    """docs without texts that have no letters or are too far out of place in every profile.
+
+    Where nothing was learned there is nothing to reject by, and all rows stay.
+    """
+    profiles = learn_profiles(train, lang_col, text_col)
+    if not profiles:
+        return docs
+    bars = F.array(*[F.lit(b) for b in distance_bars(train, profiles, lang_col, text_col)])
+    (tmp,) = fresh(docs, "evidence")
+    out = docs.withColumn(tmp, evidence(docs.sparkSession, profiles, F.col(text_col)))
+    return out.where(F.col(f"{tmp}.distance") <= F.get(bars, F.col(f"{tmp}.size"))).drop(tmp)

@@ -195,6 +195,22 @@ def test_language(spark, docs, empty, sf):
     assert langid.with_language(empty, table).count() == 0
 
 
+def test_texts_in_no_learned_language_are_rejected(spark):
+    rng = np.random.default_rng(2)
+    alphabets = {"xa": "aeinrst", "xb": "oulkmdv"}
+    vocab = {k: ["".join(rng.choice(list(a), rng.integers(2, 8))) for _ in range(80)] for k, a in alphabets.items()}
+    rows = [(i, " ".join(rng.choice(vocab[k], 20 + i % 60)), k) for k in vocab for i in range(200)]
+    rows = [(j, t, k) for j, (_, t, k) in enumerate(rows)]
+    noise = "".join(rng.choice(list("QWZXJHYFGPBC0123456789+/"), 400))
+    planted = [(1000, "\u0436\u0438\u0437\u043d\u044c \u043a\u043e\u0442\u0430 \u0431\u044b\u043b\u0430 " * 8, None), (1001, noise, None), (1002, "x = (1 + 2) * 3;" * 9, None), (1003, "12 34", None), (1004, None, None)]
+    docs = spark.createDataFrame(rows + planted, "doc_id long, text string, lang string")
+    kept = {r.doc_id for r in langid.in_learned_languages(docs, docs).collect()}
+    assert not kept & set(range(1000, 1005))
+    assert len(kept) >= 0.99 * len(rows)
+    unlabelled = docs.withColumn("lang", F.lit(None).cast("string"))
+    assert langid.in_learned_languages(unlabelled, unlabelled).count() == len(rows) + 5
+
+
 def test_packing_round_trip(docs, empty):
     from tokenizers import Tokenizer
 
