@@ -22,29 +22,38 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from minorlens.llm.common import stage
+from minorlens.llm.common import stage, unstage
 
-#: Characters that the tokenizer's normaliser leaves alone but for case; lower-casing adds no letter beyond them.
+#: Characters that the tokenizer's normaliser leaves alone once they are in lower case.
 PLAIN = re.compile("[\t\n\r -~\u00a1-\u024f]*")
 _letters = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.category(c)[0] == "L")
 _numbers = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.category(c)[0] == "N")
 # The endings and the order of kinds in the pattern that the tokenizer file states.
 PRETOKEN = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_letters}]+|[{_numbers}]|[^\s{_letters}{_numbers}]+")
 
-#: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, closing id.
-WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CLOSING_ID = 2048, 1 << 22, 4096, 24, 850_000, 1
+#: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, their longest, closing id.
+WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CACHE_CHARS, CLOSING_ID = 2048, 1 << 22, 4096, 24, 500_000, 64, 1
 #: Dimensions of a projection, documents that the splits are learned from, passes of a split, excess from which a shard is dealt again.
 SKETCH, LEARN_FROM, PASSES, EXCESS = 64, 1 << 15, 6, 1.5
 #: BM25 saturation and length weight.
 K1, LENGTH_WEIGHT = 1.2, 0.75
 
 
+def _byte_marks() -> list[str]:
+    """The visible character that stands for each byte in a byte-level vocabulary."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = iter(range(256, 512))
+    return [chr(b if b in shown else next(rest)) for b in range(256)]
+
+
 class TextEncoder(dict):
-    """Ids of whole texts, from a table of the ids of their pre-tokens.
+    """Ids of whole texts, from a table of the ids of what stands between white space.
 
-    The tokenizer lower-cases, cuts a text into pre-tokens and merges within each. Texts
-    of characters that its normaliser leaves alone but for case are cut here by the same
-    pattern; all others, and texts that may spell a special token, go to it as they are.
+    The tokenizer lower-cases, drops white space, cuts the rest into pre-tokens and merges
+    within each, so what stands between white space has the same ids in any text. Texts
+    of characters that its normaliser leaves alone but for case are looked up piece by piece,
+    and pieces not met before are cut by the same pattern and merged by the tokenizer's
+    model; all other texts, and those that may spell a special token, go to it as they are.
     """
 
     def __init__(self, path: str):
@@ -52,40 +61,37 @@ class TextEncoder(dict):
 
         super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
-        self._forget()
-
-    def _forget(self) -> None:
-        self.clear()
-        self.pool, self.used = np.zeros(1 << 16, np.uint32), 0
-        self.begin, self.size = np.zeros(1 << 15, np.int64), np.zeros(1 << 15, np.int64)
-
-    def __missing__(self, word: str) -> int:
-        ids = self.tokenizer.encode(word, add_special_tokens=False).ids
-        i, end = len(self), self.used + len(ids)
-        if end > len(self.pool):
-            self.pool = np.concatenate([self.pool, np.zeros(max(len(self.pool), len(ids)), np.uint32)])
-        if i == len(self.begin):
-            self.begin, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.begin, self.size))
-        self.pool[self.used:end] = ids
-        self.begin[i], self.size[i], self.used = self.used, len(ids), end
-        self[word] = i
-        return i
-
-    def encode(self, text: str | None) -> np.ndarray:
+        self.model, self.marks = self.tokenizer.model, _byte_marks()
+        self.dtype = id_type(path)
+        self.closing = np.array([CLOSING_ID], self.dtype).tobytes()
+
+    def __missing__(self, piece: str) -> bytes:
+        found = []
+        for p in PRETOKEN.findall(piece):
+            found += self.model.tokenize(p if p.isascii() else "".join([self.marks[b] for b in p.encode()]))
+        ids = np.array([t.id for t in found], self.dtype).tobytes()
+        if len(piece) <= CACHE_CHARS:
+            if len(self) >= CACHE_SIZE:
+                self.clear()
+            self[piece] = ids
+        return ids
+
+    def encode(self, text: str | None) -> bytes:
+        """Little-endian ids of dtype, the closing id at the end."""
         if not text:
-            return np.array([CLOSING_ID], np.uint32)
-        if not PLAIN.fullmatch(text) or "<|" in text:
-            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids + [CLOSING_ID], np.uint32)
-        if len(self) > CACHE_SIZE:
-            self._forget()
-        words = PRETOKEN.findall(text.lower())
-        at = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
-        size = self.size[at]
-        ends = np.cumsum(size)
-        out = np.empty(int(ends[-1]) + 1 if len(ends) else 1, np.uint32)
-        out[:-1] = self.pool[np.repeat(self.begin[at] - ends + size, size) + np.arange(len(out) - 1)]
-        out[-1] = CLOSING_ID
-        return out
+            return self.closing
+        low = text.lower()
+        if not (PLAIN.fullmatch(text) and PLAIN.fullmatch(low)) or "<|" in text:
+            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, self.dtype).tobytes() + self.closing
+        return b"".join([*map(self.__getitem__, low.split()), self.closing])
+
+
+@lru_cache(maxsize=2)
+def id_type(path: str) -> str:
+    """Two bytes for an id where the vocabulary allows, else four."""
+    from tokenizers import Tokenizer
+
+    return "<u2" if max(Tokenizer.from_file(path).get_vocab().values()) < 1 << 16 else "<u4"
 
 
 @lru_cache(maxsize=2)
@@ -95,19 +101,19 @@ def encoder_of(path: str) -> TextEncoder:
 
 
 def tokenised(docs: DataFrame, tokenizer_path: str, text_col: str, id_col: str) -> DataFrame:
-    """(part, at): the row's place, n, ids (little-endian 32-bit), and the id column."""
+    """at: the row's number, n, ids (little-endian, of the tokenizer's id_type), and key: the id column."""
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encoder = encoder_of(tokenizer_path)
         for batch in batches:
             ids = [encoder.encode(t) for t in batch.pop("text")]
-            yield batch.assign(n=[len(x) for x in ids], ids=[x.astype("<u4").tobytes() for x in ids])
+            yield batch.assign(n=[len(x) // len(encoder.closing) for x in ids], ids=ids)
 
-    rows = docs.select(F.spark_partition_id().alias("part"), F.monotonically_increasing_id().alias("at"), F.col(id_col).alias("key"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInPandas(encode, f"part int, at long, key {docs.schema[id_col].dataType.simpleString()}, n long, ids binary")
+    rows = docs.select(F.monotonically_increasing_id().alias("at"), F.col(id_col).alias("key"), F.col(text_col).cast("string").alias("text"))
+    return rows.mapInPandas(encode, f"at long, key {docs.schema[id_col].dataType.simpleString()}, n long, ids binary")
 
 
-def document_frequencies(tokens: DataFrame) -> np.ndarray:
+def document_frequencies(tokens: DataFrame, dtype: str = "<u4") -> np.ndarray:
     """In how many documents each id occurs; as long as the largest id, so bounded by the vocabulary."""
 
     def local(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -115,7 +121,7 @@ def document_frequencies(tokens: DataFrame) -> np.ndarray:
         seen = np.zeros(1 << 16, np.int64)
         for batch in batches:
             for ids in batch["ids"]:
-                terms = np.frombuffer(ids, "<u4")
+                terms = np.frombuffer(ids, dtype)
                 if (top := int(terms.max())) >= len(seen):
                     seen = np.concatenate([seen, np.zeros(top + 1 - len(seen), np.int64)])
                 seen[terms] += 1  # repeated indices count once
@@ -283,7 +289,7 @@ def fill_windows(lengths: list[int], scores, window: int = WINDOW) -> list[tuple
             ranking[used] = -np.inf
 
 
-def in_shards(tokens: DataFrame, idf: np.ndarray, mean_length: float, n_shards: int, rows: int, shard_tokens: int) -> DataFrame:
+def in_shards(tokens: DataFrame, dtype: str, idf: np.ndarray, mean_length: float, n_shards: int, rows: int, shard_tokens: int) -> DataFrame:
     """(key, at, ids, shard): documents of like vocabulary in one shard.
 
     The splits are learned from LEARN_FROM documents at most and hold for all. A shard
@@ -297,7 +303,7 @@ def in_shards(tokens: DataFrame, idf: np.ndarray, mean_length: float, n_shards:
 
     def sketched(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for t in batches:
-            yield pd.DataFrame({"sketch": [sketch(np.frombuffer(x, "<u4"), *given.value).tobytes() for x in t["ids"]], "n": t["n"], "tie": t["tie"]})
+            yield pd.DataFrame({"sketch": [sketch(np.frombuffer(x, dtype), *given.value).tobytes() for x in t["ids"]], "n": t["n"], "tie": t["tie"]})
 
     some = tokens.where(F.pmod(F.xxhash64("at"), F.lit(rows)) < LEARN_FROM)
     learned = some.select("ids", "n", tie).mapInPandas(sketched, "sketch binary, n long, tie double").toPandas()
@@ -310,10 +316,11 @@ def in_shards(tokens: DataFrame, idf: np.ndarray, mean_length: float, n_shards:
         if not len(ids):
             return pd.Series([], dtype="int64")
         encoder_of.cache_clear()
-        return pd.Series(routed(np.stack([sketch(np.frombuffer(x, "<u4"), *given.value) for x in ids]), ties.to_numpy(), splits.value))
+        return pd.Series(routed(np.stack([sketch(np.frombuffer(x, dtype), *given.value) for x in ids]), ties.to_numpy(), splits.value))
 
-    held = tokens.select("n", route("ids", tie).alias("shard")).groupBy("shard").agg(F.sum("n"), F.count("*")).collect()
-    dealt = tokens.select("key", "at", "ids", route("ids", tie).alias("shard"))
+    dealt = stage(tokens.select("key", "at", "n", "ids", route("ids", tie).alias("shard")), "routed")
+    unstage(tokens)
+    held = dealt.groupBy("shard").agg(F.sum("n"), F.count("*")).collect()
     over = [(s, math.ceil(max(n / shard_tokens, k / SHARD_DOCS))) for s, n, k in held if max(n / shard_tokens, k / SHARD_DOCS) > EXCESS]
     if over:  # at most one row a shard
         again = spark.createDataFrame(over, "shard long, pieces long")
@@ -328,16 +335,17 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, shard_token
 
     Each id of each row, closed by CLOSING_ID, lies in exactly one piece. Null and empty
     texts have the closing id alone; repeated rows are packed each for itself; ties
-    in the score go to the row that came first; an empty table packs to nothing.
-    Other columns are not read.
+    in the score go to the row that came first; an empty table packs to nothing; a text
+    longer than a window fills several. Other columns are not read.
     """
     spark = docs.sparkSession
     tokens = stage(tokenised(docs, tokenizer_path, text_col, id_col), "tokens")
     total, rows = tokens.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    frequencies = document_frequencies(tokens)
+    dtype = id_type(tokenizer_path)
+    frequencies = document_frequencies(tokens, dtype)
     idf = np.log1p((rows - frequencies + 0.5) / (frequencies + 0.5)).astype(np.float32)
     n_shards = max(1, math.ceil(total / shard_tokens), math.ceil(rows / SHARD_DOCS))
-    dealt = in_shards(tokens, idf, total / max(rows, 1), n_shards, rows, shard_tokens)
+    dealt = in_shards(tokens, dtype, idf, total / max(rows, 1), n_shards, rows, shard_tokens)
     shared = spark.sparkContext.broadcast((idf, total / max(rows, 1)))
     key_type = docs.schema[id_col].dataType.simpleString()
 
@@ -345,10 +353,10 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, shard_token
         encoder_of.cache_clear()
         pdf = pdf.sort_values("at", kind="stable").reset_index(drop=True)
         idf, mean_length = shared.value
-        ids = [np.frombuffer(x, "<u4") for x in pdf["ids"]]
+        ids = [np.frombuffer(x, dtype) for x in pdf["ids"]]
         pieces = fill_windows([len(x) for x in ids], ShardIndex(ids, idf, mean_length).scores, window)
         shard = int(pdf["shard"].iloc[0])
-        rows = [(pdf["key"].iat[i], s, k, ids[i][s:s + k].tobytes(), len(ids[i]), (shard << 32) + q, o) for i, s, k, q, o in pieces]
+        rows = [(pdf["key"].iat[i], s, k, ids[i][s:s + k].astype("<u4").tobytes(), len(ids[i]), (shard << 32) + q, o) for i, s, k, q, o in pieces]
         return pd.DataFrame(rows, columns=["key", "start", "length", "ids", "doc_tokens", "sequence_id", "offset"])
 
     out = dealt.groupBy("shard").applyInPandas(packed, f"key {key_type}, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")

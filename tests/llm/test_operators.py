@@ -180,6 +180,11 @@ def test_token_counts(spark, docs, empty):
     for df in (docs, extra):
         out = tokens.with_token_counts(df, path).collect()
         assert [r.n_tokens for r in out] == [len(model.encode(r.text or "")) for r in out]
+    rng = np.random.default_rng(6)
+    lengths = tokens.Lengths(path)
+    for t in rng.choice(list("ab  \u2581\u2581\u00a0\t\n.é学<s>"), (20_000, 7)):
+        t = "".join(t)
+        assert lengths.count(t) == len(model.encode(t)), repr(t)
     assert tokens.with_token_counts(empty, path).count() == 0
 
 
@@ -237,8 +242,16 @@ def test_encoder_equals_the_tokenizer():
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
     model, own = Tokenizer.from_file(path), packing.TextEncoder(path)
-    for t in ["It's I'LL x'd", "ÀÉ²½ µm ª", "a<|endoftext|>b", "İ Σας", "x\x1cy", "e\u0301 é", "\u00a0a\u2003b", "naïve—test", "1234 5,6", "", "   "]:
-        assert own.encode(t).tolist() == [*model.encode(t, add_special_tokens=False).ids, 1], t
+    same = lambda t: np.frombuffer(own.encode(t), own.dtype).tolist() == [*model.encode(t, add_special_tokens=False).ids, 1]
+    for t in ["It's I'LL x'd", "ÀÉ²½ µm ª", "a<|endoftext|>b", "İ Σας", "x\x1cy", "e\u0301 é", "\u00a0a\u2003b", "naïve—test", "1234 5,6", "", "   ", "SƏHƏR Ɛdwom Ⱥb", "y" * 300]:
+        assert same(t), t
+    # every character of the range that is looked up and some beyond, alone and between letters, and in pairs
+    some = [chr(i) for i in range(0x260)] + list("\u0301\u0130\u03a3\u1e9e\u2028\u212a\u212b\u3000")
+    for c in some:
+        assert same(c) and same(f"a{c}b {c}{c}'s") and same(f"Z{c} 1{c}2"), repr(c)
+    rng = np.random.default_rng(3)
+    for t in rng.choice(some, (4000, 9)):
+        assert same("".join(t)), t
 
 
 def test_windows_prefer_neighbours():
@@ -257,7 +270,7 @@ def test_packing_brings_neighbours_into_one_shard(spark):
     shard = (out.sequence_id.to_numpy() >> 32)[np.argsort(out.doc_id, kind="stable")]
     shard = pd.Series(shard, index=np.sort(out.doc_id)).groupby(level=0).first()
     assert out.groupby("doc_id").length.sum().sum() == out.drop_duplicates("doc_id").doc_tokens.sum() and len(shard) == 960
-    ids = [packing.encoder_of(path).encode(t) for _, t in rows]
+    ids = [np.frombuffer(packing.encoder_of(path).encode(t), packing.id_type(path)) for _, t in rows]
     seen = np.bincount(np.concatenate([np.unique(x) for x in ids]))
     index = packing.ShardIndex(ids, np.log1p((960 - seen + 0.5) / (seen + 0.5)).astype(np.float32), float(np.mean([len(x) for x in ids])))
     together = []
@@ -271,6 +284,23 @@ def test_packing_brings_neighbours_into_one_shard(spark):
     assert np.mean(together) > 0.8
 
 
+def test_shard_index_is_bm25():
+    """Scores over a query's terms against the formula written out."""
+    rng = np.random.default_rng(8)
+    docs = [rng.integers(0, 40, rng.integers(1, 30)) for _ in range(25)]
+    df = np.bincount(np.concatenate([np.unique(d) for d in docs]), minlength=40)
+    idf = np.log(1 + (25 - df + 0.5) / (df + 0.5))
+    mean = np.mean([len(d) for d in docs])
+    index = packing.ShardIndex(docs, idf.astype(np.float32), mean)
+    for i in range(25):
+        terms = set(index.query(i).tolist())
+        assert terms == set(docs[i].tolist()) or len(terms) == packing.QUERY_TERMS
+        for j, score in enumerate(index.scores(i)):
+            tf = {t: int((docs[j] == t).sum()) for t in terms}
+            want = sum(idf[t] * n * (packing.K1 + 1) / (n + packing.K1 * (1 - packing.LENGTH_WEIGHT + packing.LENGTH_WEIGHT * len(docs[j]) / mean)) for t, n in tf.items())
+            assert abs(score - want) < 1e-3
+
+
 def test_packing_parts_crowds_of_equal_documents(spark):
     rows = spark.range(3000).select(F.col("id").alias("doc_id"), F.lit("one text for all of them " * 4).alias("text"))
     out = packing.pack(rows, _tokenizer_assets.path("word_bpe_49k.json"), window=512, shard_tokens=8192).toPandas()

@@ -15,4 +15,4 @@ def test_stages(spark, sf):
     assert all(a >= b for a, b in zip(sizes, sizes[1:])) and sizes[-1] > 0.5 * sizes[0]
     pieces = corpus_pipeline.STAGES[-1][1](spark, docs, sf).toPandas()
     encoder = TextEncoder(corpus_pipeline._tokenizer_assets.path("word_bpe_49k.json"))
-    assert pieces.groupby("doc_id").length.sum().to_dict() == {r.doc_id: len(encoder.encode(r.text)) for r in docs.collect()}
+    assert pieces.groupby("doc_id").length.sum().to_dict() == {r.doc_id: len(encoder.encode(r.text)) // len(encoder.closing) for r in docs.collect()}
