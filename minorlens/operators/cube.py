@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -12,6 +13,15 @@ from minorlens.operators.model import Encoded, encode
 from minorlens.sources.staging import stage
 
 
+#: Dimensions up to which all 2^n group-bys may be listed.
+LISTED = 20
+
+
+def check_listed(n: int) -> None:
+    if n > LISTED:
+        raise ValueError(f"{n} dimensions have 2^{n} group-bys: a complete cube takes {LISTED} at most; search for the most general cells instead")
+
+
 def apex_stats(base: DataFrame) -> DataFrame:
     """One row: n, pos and prob of the cell that generalises everything."""
     total = base.agg(F.coalesce(F.sum("n"), F.lit(0).cast("long")).alias("n"), F.coalesce(F.sum("pos"), F.lit(0).cast("long")).alias("pos"))
@@ -30,6 +40,7 @@ def base_probable(base: DataFrame, threshold: Threshold) -> DataFrame:
 
 def expanded_cube(base: DataFrame, dims: tuple[str, ...]) -> DataFrame:
     """All cells by one cube aggregation: each base cell is copied 2^n times before the shuffle."""
+    check_listed(len(dims))
     out = base.cube(*dims).agg(F.grouping_id().cast("long").alias("star_mask"), F.sum("n").alias("n"), F.sum("pos").alias("pos"))
     return out.where("n IS NOT NULL").select(*dims, "star_mask", "n", "pos", prob(F.col("n"), F.col("pos")).alias("prob"))
 
@@ -40,15 +51,17 @@ def _below(layout, level: int) -> dict[int, list[int]]:
     Each group-by comes from the finer one that adds its leftmost missing dimension.
     """
     out: dict[int, list[int]] = {}
-    for mask in range(1 << layout.n):
-        if mask.bit_count() == layout.n - level + 1:
-            first = next(i for i in range(layout.n) if mask & layout.bit(i))
-            out.setdefault(mask & ~layout.bit(first), []).append(mask)
+    whole = (1 << layout.n) - 1
+    for fixed in itertools.combinations(range(layout.n), level - 1):
+        mask = whole - sum(layout.bit(i) for i in fixed)
+        first = next(i for i in range(layout.n) if mask & layout.bit(i))
+        out.setdefault(mask & ~layout.bit(first), []).append(mask)
     return out
 
 
 def lattice_cube(data: Encoded) -> DataFrame:
     """All cells level by level, each group-by from one that is a dimension finer: w0.., n, pos."""
+    check_listed(data.layout.n)
     lay = data.layout
     names = lay.names()
     cells = data.rows.select(*[F.col(r).alias(w) for r, w in zip(lay.names("r"), names)], "n", "pos")
@@ -115,7 +128,10 @@ def iceberg_cube(base: DataFrame, dims: tuple[str, ...], min_n: int = 0, min_pos
 def candidate_cells(data: Encoded, bar: Bar, star_masks: list[int] | None = None) -> DataFrame:
     """All cells at or above some base cell that reaches the bar; no other cell can reach it."""
     lay = data.layout
-    masks = lay.masks(range(1 << lay.n) if star_masks is None else star_masks)
+    if star_masks is None:
+        check_listed(lay.n)
+        star_masks = list(range(1 << lay.n))
+    masks = lay.masks(star_masks)
     rows = data.rows.where(bar.test(F.col("n"), F.col("pos"))).withColumn("m", F.explode(masks))
     return rows.select(*lay.projected("m", "r")).distinct()
 

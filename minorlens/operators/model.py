@@ -205,6 +205,22 @@ class Encoded:
         return out.select(*words, *extra)
 
 
+#: Values of a dimension from which its codes are given in more than one task.
+MANY_VALUES = 1_000_000
+
+
+def numbered(values: DataFrame) -> DataFrame:
+    """(value, code): codes from 1 on in the order of values, given partition by partition of a sorted table."""
+    ordered = values.select("value").orderBy("value").withColumn("part", F.spark_partition_id()).withColumn("at", F.monotonically_increasing_id())
+    ordered = stage(ordered, "ordered")
+    offsets, total = [], 0
+    for part, first, n in sorted(map(tuple, ordered.groupBy("part").agg(F.min("at"), F.count("*")).collect())):  # a row a task
+        offsets.append((part, total - first + 1))
+        total += n
+    moved = values.sparkSession.createDataFrame(offsets, "part int, move long")
+    return ordered.join(F.broadcast(moved), "part").select("value", (F.col("at") + F.col("move")).alias("code"))
+
+
 def encode(base: DataFrame, dims: tuple[str, ...], order: tuple[str, ...] | None = None) -> Encoded:
     """Dictionary-encode base cells (dims, n, pos), and total them.
 
@@ -216,10 +232,11 @@ def encode(base: DataFrame, dims: tuple[str, ...], order: tuple[str, ...] | None
     shown, dims = tuple(dims), tuple(order or dims)
     base = stage(base.select(*dims, "n", "pos"), "base")
     # one row per value: sizes are those of categorical domains, not of the data
-    dictionaries = [base.select(F.col(d).alias("value")).distinct().withColumn("code", F.row_number().over(Window.orderBy("value")).cast("long")) for d in dims]
-    dictionaries = [stage(d, f"values{i}") for i, d in enumerate(dictionaries)]
-    sizes = reduce(DataFrame.union, [d.select(F.lit(i).alias("i"), F.lit(1).alias("k")) for i, d in enumerate(dictionaries)]).groupBy("i").agg(F.count("*").alias("k"))
+    values = [stage(base.select(F.col(d).alias("value")).distinct(), f"values{i}") for i, d in enumerate(dims)]
+    sizes = reduce(DataFrame.union, [d.select(F.lit(i).alias("i")) for i, d in enumerate(values)]).groupBy("i").agg(F.count("*").alias("k"))
     counted = {r["i"]: r["k"] for r in sizes.collect()}
+    coded = lambda d: d.withColumn("code", F.row_number().over(Window.orderBy("value")).cast("long"))
+    dictionaries = [stage(numbered(d) if counted.get(i, 0) > MANY_VALUES else coded(d), f"codes{i}") for i, d in enumerate(values)]
     layout = Layout.of([counted.get(i, 0) for i in range(len(dims))], [shown.index(d) for d in dims])
     rows = base
     for i, (d, words) in enumerate(zip(dims, dictionaries)):

@@ -9,10 +9,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from minorlens.functions.threshold import Bar, Threshold, prob
-from minorlens.operators.cube import candidate_cells, with_statistics
+from minorlens.operators.cube import candidate_cells, lattice_cube, with_statistics
+from minorlens.operators.general import keep_most_general
 from minorlens.operators.model import Encoded, encode
 from minorlens.operators.relations import bit, covers
 from minorlens.plans import search
+from minorlens.sources.staging import stage
 
 METHODS = {
     "lookahead": search.lookahead_search, "dynamic": search.dynamic_search, "levelwise": search.levelwise_search,
@@ -54,18 +56,43 @@ def _tagged(data: Encoded, bar: Bar, general: DataFrame) -> DataFrame:
     return sides.groupBy(*names, "n", "pos").agg(kind.alias("kind"))
 
 
+def brute_force_most_general(base: DataFrame, dims: tuple[str, ...], threshold: Threshold) -> DataFrame:
+    """The baseline: the complete cube, the cells that reach the bar, and a comparison of all pairs of those."""
+    data = encode(base, dims)
+    bar = threshold.resolve(data.n, data.pos)
+    probable = stage(lattice_cube(data).where(bar.test(F.col("n"), F.col("pos"))), "probable")
+    return data.decode(keep_most_general(probable, data.layout, "theta"))
+
+
 def report(base: DataFrame, dims: tuple[str, ...], threshold: Threshold, method: str = "dynamic", **options) -> DataFrame:
     """Counters of one run: (counter, value). A cell that is base and general counts once in the summary."""
     found = mined(base, dims, threshold, method, **options)
+    names = found.data.layout.names()
     began = time.time()
-    general = (found.encountered if method == "levelwise" else found.general()).count()
+    general = stage((found.encountered if method == "levelwise" else found.general()).select(*names), "general")
+    n_general = general.count()
     found.seconds["postprocessing"] = time.time() - began
     base_n = base_side(found.data, found.bar).count()
-    both = found.encountered.where(found.data.layout.star_mask() == 0).join(found.general().select(*found.data.layout.names()), found.data.layout.names(), "left_semi").count()
-    values = found.counters | {"base_probable": base_n, "most_general": general, "summary": base_n + general - both}
+    both = general.where(found.data.layout.star_mask() == 0).count()
+    values = found.counters | {"base_probable": base_n, "most_general": n_general, "summary": base_n + n_general - both}
     return base.sparkSession.createDataFrame(sorted(values.items()), "counter string, value long")
 
 
+def search_measures(base: DataFrame, dims: tuple[str, ...], threshold: Threshold) -> DataFrame:
+    """One row for either search: its counters, the share of the cube that it searched, and what it saved against the look-ahead search."""
+    data = encode(base, dims)
+    bar = threshold.resolve(data.n, data.pos)
+    cube_cells = lattice_cube(data).count()
+    runs = {"lookahead": search.lookahead_search(data, bar), "dynamic": search.dynamic_search(data, bar)}
+    first = runs["lookahead"].counters["cells_searched"]
+    rows = []
+    for name, run in runs.items():
+        c = run.counters
+        searched = c["cells_searched"]
+        rows.append((name, cube_cells, c["cells_generated"], searched, c["probable_encountered"], run.general().count(), searched / cube_cells if cube_cells else None, 1 - searched / first if first else None))
+    return base.sparkSession.createDataFrame(rows, "search string, cube_cells long, generated long, searched long, encountered long, most_general long, search_fraction double, saving double")
+
+
 def summary_ratio(base: DataFrame, dims: tuple[str, ...], threshold: Threshold, method: str = "dynamic") -> DataFrame:
     """One row: sizes of cube parts and their shares of all probable cells."""
     found = mined(base, dims, threshold, method)
@@ -122,6 +149,12 @@ def compare_summaries(before: DataFrame, after: DataFrame, dims: tuple[str, ...]
     return after.select(*names).exceptAll(before.select(*names)).withColumn("change", F.lit("new")).union(gone)
 
 
+def pivot_cells(cells: DataFrame, rows: str, columns: str, dims: tuple[str, ...]) -> DataFrame:
+    """Probabilities of the cells that fix exactly two dimensions, as a table of one by the other."""
+    mask = (1 << len(dims)) - 1 - bit(dims, rows) - bit(dims, columns)
+    return cells.where(F.col("star_mask") == mask).groupBy(rows).pivot(columns).agg(F.first(prob(F.col("n"), F.col("pos"))))
+
+
 def items(cells: DataFrame, dims: tuple[str, ...]) -> DataFrame:
     """Cells unpivoted to the (dim, value) pairs that they fix."""
     pairs = F.array(*[F.when(F.col("star_mask").bitwiseAND(F.lit(bit(dims, d))) == 0, F.struct(F.lit(d).alias("dim"), F.col(d).cast("string").alias("value"))) for d in dims])

@@ -8,6 +8,8 @@ visited set is the same, and there are at most n + 1 rounds.
 
 from __future__ import annotations
 
+import itertools
+import math
 import time
 from dataclasses import dataclass
 from dataclasses import field as dc_field
@@ -22,7 +24,7 @@ from minorlens.operators.cube import candidate_cells, expand, with_statistics
 from minorlens.operators.general import _without_descendants, keep_most_general
 from minorlens.operators.model import Encoded, Layout
 from minorlens.plans.local_kernel import finish_locally
-from minorlens.sources.staging import stage
+from minorlens.sources.staging import stage, unstage
 
 #: Rows that levels may hold, as copies of base cells, before base cells are read again instead.
 CARRY_ROWS = 200_000_000
@@ -37,6 +39,8 @@ class SearchResult:
     visited: DataFrame
     counters: dict[str, int] = dc_field(default_factory=dict)
     seconds: dict[str, float] = dc_field(default_factory=dict)
+    #: The staged tables that visited reads.
+    tables: list[DataFrame] = dc_field(default_factory=list, repr=False)
 
     @property
     def encountered(self) -> DataFrame:
@@ -46,6 +50,11 @@ class SearchResult:
         """The most general probable cells, by the generality filter."""
         return keep_most_general(self.encountered, self.data.layout, strategy)
 
+    def unstage(self) -> None:
+        """Delete the visited cells from shared storage, when no plan reads them any more."""
+        for t in self.tables:
+            unstage(t)
+
 
 def _tally(nodes: DataFrame, layout: Layout, counters: dict[str, int], expandable: Column) -> int:
     """Add a level's counts; how many of its cells are to be expanded."""
@@ -60,12 +69,18 @@ def _tally(nodes: DataFrame, layout: Layout, counters: dict[str, int], expandabl
 
 
 def _supported_live(carry: DataFrame, names: list[str], bar: Bar, min_n: int) -> DataFrame:
-    """Cells in which some min_n rows could reach the bar: the best base cells first, the last one in part."""
-    order = Window.partitionBy(*names).orderBy(F.desc(F.col("pos") / F.col("n")), "n")
+    """Cells in which some min_n rows could reach the bar: the best base cells first, the last one in part.
+
+    Base cells of equal counts are summed before they are ordered, so a cell brings as many rows
+    to its task as it has different counts. The order is exact for counts below 3e9.
+    """
+    wide = lambda c: c.cast("decimal(38,0)")
+    alike = carry.groupBy(*names, F.col("n").alias("n1"), F.col("pos").alias("pos1")).agg(F.sum("n").alias("n"), F.sum("pos").alias("pos"))
+    ratio = F.col("pos1").cast("decimal(19,0)") / F.col("n1").cast("decimal(19,0)")
+    order = Window.partitionBy(*names).orderBy(F.desc(ratio), "n1")
     before = order.rowsBetween(Window.unboundedPreceding, -1)
-    rows = carry.select(*names, "n", "pos", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("n0"), F.coalesce(F.sum("pos").over(before), F.lit(0)).alias("p0"))
+    rows = alike.select(*names, "n", "pos", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("n0"), F.coalesce(F.sum("pos").over(before), F.lit(0)).alias("p0"))
     at = rows.where((F.col("n0") < min_n) & (F.col("n0") + F.col("n") >= min_n))
-    wide = lambda c: c.cast("decimal(38,0)")
     best = wide(F.col("p0")) * F.col("n") + wide(F.col("pos")) * (F.lit(min_n) - F.col("n0"))
     return at.where(best * F.lit(bar.den) >= wide(F.col("n")) * F.lit(min_n * bar.num)).select(*names)
 
@@ -92,7 +107,7 @@ def lookahead_search(data: Encoded, bar: Bar, strategy: str = "carry", min_n: in
     rows = data.rows.withColumn("bp", reached)
     carry = rows.withColumns({w: F.lit(0).cast("long") for w in names} | {"last": F.lit(-1)})
     counters: dict[str, int] = {}
-    levels, rescan = [], strategy == "rescan"
+    levels, tables, rescan = [], [], strategy == "rescan"
     for level in range(lay.n + 1):
         sums = [F.sum("n").alias("n"), F.sum("pos").alias("pos"), F.max("bp").alias("live"), F.count("*").alias("rows")]
         nodes = carry.groupBy(*names, "last").agg(*sums)
@@ -101,6 +116,7 @@ def lookahead_search(data: Encoded, bar: Bar, strategy: str = "carry", min_n: in
             nodes = nodes.join(possible, names, "left").withColumn("live", F.coalesce("can", F.lit(False))).drop("can")
         nodes = stage(nodes.withColumn("probable", reached & (F.col("n") >= min_n)), "level")
         go_on = ~F.col("probable") & F.col("live") & (F.col("last") < lay.n - 1)
+        tables.append(nodes)
         levels.append(nodes.select(*names, "n", "pos", "probable", "live", F.lit(level).alias("level")))
         if not _tally(nodes, lay, counters, go_on):
             break
@@ -111,17 +127,19 @@ def lookahead_search(data: Encoded, bar: Bar, strategy: str = "carry", min_n: in
             done = stage(done, "local")
             _tally(done, lay, counters, F.lit(False))
             counters["levels"] -= 1
+            tables.append(done)
             levels.append(done)
             grow = grow.where(F.col("rows") > local_rows)
             if grow.isEmpty():
                 break
-        carry = expand(held.join(grow.select(*names), names, "left_semi"), lay)
+        old, carry = carry, expand(held.join(grow.select(*names), names, "left_semi"), lay)
         if not rescan:
             carry = stage(carry, "carry")
+            unstage(old)
             counters["rows_carried"] = counters.get("rows_carried", 0) + carry.count()
             rescan = strategy == "auto" and counters["rows_carried"] > CARRY_ROWS
     visited = reduce(DataFrame.union, levels)
-    return SearchResult(data, bar, visited, counters, {"search": time.time() - began})
+    return SearchResult(data, bar, visited, counters, {"search": time.time() - began}, tables)
 
 
 def _rescanned(rows: DataFrame, nodes: DataFrame, lay: Layout) -> DataFrame:
@@ -135,91 +153,129 @@ def _rescanned(rows: DataFrame, nodes: DataFrame, lay: Layout) -> DataFrame:
     return out.join(nodes.select(*names), names, "left_semi")
 
 
+#: How siblings compare, the greater first; equal ones go by dimension, then value.
 ORDERS = {
-    "probability": [F.desc, "share"], "probability_asc": [F.asc, "share"], "support": [F.desc, "n"], "fixed": None,
+    "probability": lambda n, pos: pos / n, "probability_asc": lambda n, pos: -(pos / n),
+    "support": lambda n, pos: n.cast("double"), "fixed": lambda n, pos: F.lit(0.0),
 }
 
 
-def dynamic_search(data: Encoded, bar: Bar, order_by: str = "probability", generate: str = "live") -> SearchResult:
+def dynamic_search(data: Encoded, bar: Bar, order_by: str = "probability", generate: str = "live", min_n: int = 0, prune: bool = True) -> SearchResult:
     """Search that generates and orders children anew at each cell.
 
     Siblings are ranked by order_by (ties: dimension, value). A cell's children join it
     with its right siblings in other dimensions; generate live makes only those
     that hold some base cell reaching the bar, all makes every one that covers rows. The
     best-first rank puts every probable cell left of its improbable siblings, so nothing
-    is generated below what is found already.
+    is generated below what is found already. min_n asks for that many rows in a probable cell too.
+    Without prune every cell is expanded, which with generate all visits each cell of the cube once.
+
+    What is carried from level to level is a row for each base cell and cell to expand,
+    with the dimensions of those right siblings that cover the base cell too. Two siblings
+    meet in a base cell's own row, so only their counts are compared, and no list of a
+    cell's siblings is ever formed. Base cells of dead children end there.
     """
     if order_by not in ORDERS or generate not in ("live", "all"):
         raise ValueError("order_by: " + ", ".join(ORDERS) + "; generate: live or all")
     began = time.time()
     lay = data.layout
     names, own, parents = lay.names(), lay.names("r"), lay.names("p")
+    base = [*own, "n", "pos", "bp"]
     reached = bar.test(F.col("n"), F.col("pos"))
-    zero = F.lit(0).cast("long")
-    carry = data.rows.withColumn("bp", reached).withColumns({w: zero for w in names})
+    good = reached & (F.col("n") >= min_n)
+    go_on = ~F.col("probable") & F.col("live") if prune else F.lit(True)
     sums = [F.sum("n").alias("n"), F.sum("pos").alias("pos"), F.max("bp").alias("live")]
-    apex = stage(carry.groupBy(*names).agg(*sums).withColumn("probable", reached), "level")
-    counters: dict[str, int] = {}
-    go_on = ~F.col("probable") & F.col("live")
-    levels = [apex.select(*names, "n", "pos", "probable", "live", F.lit(0).alias("level"))]
-    expandable = _tally(apex, lay, counters, go_on)
-    nodes = apex
-    way = ORDERS[order_by]
+    counters: dict[str, int] = {"rows_carried": 0}
+    levels, tables = [], []
+
+    def visited(made: DataFrame, kids: DataFrame, level: int, keep: list[str]) -> tuple[DataFrame, int]:
+        """The level's cells, and how many are to be expanded."""
+        if min_n:
+            possible = _supported_live(kids, names, bar, min_n).withColumn("can", F.lit(True))
+            made = made.join(possible, names, "left").withColumn("live", F.coalesce("can", F.lit(False))).drop("can")
+        if generate == "live" and level:
+            made = made.where("live")
+        nodes = stage(made.withColumn("probable", good).select(*names, *keep, "n", "pos", "probable", "live"), "level")
+        tables.append(nodes)
+        levels.append(nodes.select(*names, "n", "pos", "probable", "live", F.lit(level).alias("level")))
+        return nodes, _tally(nodes, lay, counters, go_on)
+
+    zero = F.lit(0).cast("long")
+    rows = data.rows.withColumn("bp", reached).withColumns({w: zero for w in names})
+    nodes, expandable = visited(rows.groupBy(*names).agg(*sums), rows, 0, [])
+    held = rows.withColumn("items", F.sequence(F.lit(0), F.lit(lay.n - 1)))
     for level in range(1, lay.n + 1):
         if not expandable:
             break
-        if level == 1:
-            rows = carry.join(nodes.where(go_on).select(*names), names, "left_semi")
-            rows = rows.withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(lay.n - 1))))
-        else:
-            # a row of a cell goes to the children that a right sibling covering the row makes
-            grow = nodes.where(go_on).select(*names, *parents, "dim", "rank")
-            rows = carry.join(grow, names).withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(lay.n - 1)))).where("j <> dim")
-            rows = rows.withColumns({f"s{k}": F.col(f"p{k}").bitwiseOR(F.col(r).bitwiseAND(m)) for k, (r, m) in enumerate(zip(own, lay.single(F.col("j"))))})
-            right = nodes.select(*[F.col(w).alias(f"s{k}") for k, w in enumerate(names)], *parents, F.col("rank").alias("right"), F.col("dim").alias("j"))
-            rows = rows.join(right, [*[f"s{k}" for k in range(lay.words)], *parents, "j"]).where(F.col("right") > F.col("rank"))
-        child = [F.col(w).bitwiseOR(F.col(r).bitwiseAND(m)) for w, r, m in zip(names, own, lay.single(F.col("j")))]
-        carry = rows.select(*own, "n", "pos", "bp", *[F.col(w).alias(p) for w, p in zip(names, parents)], *[c.alias(w) for c, w in zip(child, names)], F.col("j").alias("dim"))
-        carry = stage(carry, "carry")
-        made = carry.groupBy(*names, *parents, "dim").agg(*sums)
-        if generate == "live":
-            made = made.where("live")
-        code = reduce(lambda a, b: a + b, [F.when(F.col("dim") == i, lay.code(i)).otherwise(F.lit(0)) for i in range(lay.n)])
-        by = [F.col("dim"), code] if way is None else [way[0](F.col("n") if way[1] == "n" else F.col("pos") / F.col("n")), F.col("dim"), code]
-        made = made.withColumn("rank", F.row_number().over(Window.partitionBy(*parents).orderBy(*by)))
-        nodes = stage(made.withColumn("probable", reached), "level")
-        levels.append(nodes.select(*names, "n", "pos", "probable", "live", F.lit(level).alias("level")))
-        expandable = _tally(nodes, lay, counters, go_on)
-        counters["rows_carried"] = counters.get("rows_carried", 0) + carry.count()
-        carry = carry.select(*own, "n", "pos", "bp", *names)
-    visited = reduce(DataFrame.union, levels)
-    return SearchResult(data, bar, visited, counters, {"search": time.time() - began})
+        # children: the cell with one more dimension of the row
+        kids = held.select(*base, *[F.col(w).alias(p) for w, p in zip(names, parents)], F.explode("items").alias("dim"))
+        child = [F.col(p).bitwiseOR(F.col(r).bitwiseAND(m)).alias(w) for w, r, p, m in zip(names, own, parents, lay.single(F.col("dim")))]
+        kids = kids.select(*base, *parents, *child, "dim")
+        nodes, expandable = visited(kids.groupBy(*names).agg(*sums, F.first("dim").alias("dim")), kids, level, ["dim"])
+        if not expandable or level == lay.n:
+            break
+        rank = ORDERS[order_by](F.col("cn"), F.col("cpos")).cast("double")
+        known = nodes.select(*names, F.col("n").alias("cn"), F.col("pos").alias("cpos"), go_on.alias("go"))
+        met = kids.join(known, names).select(*base, *parents, "dim", rank.alias("k"), "go")
+        # each dimension's sibling in a slot of its own, so that siblings of one row meet by hash aggregation
+        slots = [F.max(F.when(F.col("dim") == j, F.col("k"))).alias(f"k{j}") for j in range(lay.n)]
+        bit = lambda j: F.call_function("shiftleft", F.lit(1).cast("long"), j)
+        goes = F.bit_or(F.when(F.col("go"), bit(F.col("dim"))).otherwise(zero)).alias("goes")
+        met = met.groupBy(*base, *parents).agg(*slots, goes).where("goes <> 0")
+        slots = F.filter(F.array(*[F.struct(F.lit(j).alias("j"), F.col(f"k{j}").alias("k")) for j in range(lay.n)]), lambda x: x["k"].isNotNull())
+        met = met.select(*base, *parents, "goes", slots.alias("s"))
+        left = met.select(*base, *parents, "s", F.explode(F.filter("s", lambda x: F.col("goes").bitwiseAND(bit(x["j"])) != 0)).alias("c"))
+        right = F.filter("s", lambda x: (x["k"] < F.col("c.k")) | ((x["k"] == F.col("c.k")) & (x["j"] > F.col("c.j"))))
+        left = left.select(*base, *parents, F.col("c.j").alias("dim"), F.transform(right, lambda x: x["j"]).alias("items")).where(F.size("items") > 0)
+        cell = [F.col(p).bitwiseOR(F.col(r).bitwiseAND(m)).alias(w) for w, r, p, m in zip(names, own, parents, lay.single(F.col("dim")))]
+        new = stage(left.select(*base, *cell, "items"), "carry")
+        unstage(held)
+        held = new
+        counters["rows_carried"] += held.count()
+    visited_cells = reduce(DataFrame.union, levels)
+    if held is not rows:
+        unstage(held)
+    return SearchResult(data, bar, visited_cells, counters, {"search": time.time() - began}, tables)
 
 
-def levelwise_search(data: Encoded, bar: Bar) -> SearchResult:
+def enumerate_lattice(data: Encoded, bar: Bar, order_by: str = "probability") -> SearchResult:
+    """Every cell of the cube once, in the dynamic search's own tree with nothing pruned."""
+    return dynamic_search(data, bar, order_by, "all", prune=False)
+
+
+#: Group-bys that one level may list.
+MOST_MASKS = 1 << 20
+
+
+def levelwise_search(data: Encoded, bar: Bar, min_n: int = 0) -> SearchResult:
     """Candidates of k fixed dimensions, for k from 0: what some base cell reaching the bar has as an ancestor.
 
     Candidates below a found cell are dropped first, so each probable candidate is most
-    general at once and no filter follows.
+    general at once and no filter follows. min_n asks for that many rows in a probable cell too.
     """
     began = time.time()
     lay = data.layout
     names = lay.names()
-    reached = bar.test(F.col("n"), F.col("pos"))
+    good = bar.test(F.col("n"), F.col("pos")) & (F.col("n") >= min_n)
     counters: dict[str, int] = {}
     levels: list[DataFrame] = []
+    tables: list[DataFrame] = []
     found: DataFrame | None = None
+    whole = (1 << lay.n) - 1
     for level in range(lay.n + 1):
-        masks = [m for m in range(1 << lay.n) if m.bit_count() == lay.n - level]
+        if math.comb(lay.n, level) > MOST_MASKS:
+            raise ValueError(f"{lay.n} dimensions have too many group-bys of {level}: use the look-ahead or the dynamic search")
+        masks = [whole - sum(bits) for bits in itertools.combinations([1 << i for i in range(lay.n)], level)]
         wanted = candidate_cells(data, bar, masks)
         if found is not None:
             wanted = _without_descendants(wanted, found, lay)
-        nodes = with_statistics(data, wanted).withColumns({"probable": reached, "live": F.lit(True), "level": F.lit(level)})
+        nodes = with_statistics(data, wanted).withColumns({"probable": good, "live": F.lit(True), "level": F.lit(level)})
         nodes = stage(nodes, "level")
+        tables.append(nodes)
         levels.append(nodes.select(*names, "n", "pos", "probable", "live", "level"))
         if not _tally(nodes, lay, counters, F.lit(True)):
             break
         new = nodes.where("probable").select(*names)
         found = stage(new if found is None else found.union(new), "general")
     visited = reduce(DataFrame.union, levels)
-    return SearchResult(data, bar, visited, counters, {"search": time.time() - began})
+    return SearchResult(data, bar, visited, counters, {"search": time.time() - began}, tables)

@@ -23,6 +23,8 @@ QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
 QUARTER = Threshold.absolute("0.25")
+#: The bars of the threshold sweeps.
+BARS = ("0.45", "0.47", "0.5", "0.55", "0.6", "0.7", "0.75", "0.8", "0.9")
 
 
 def bar_of(w: Workload) -> Threshold:
@@ -80,6 +82,52 @@ def flat_children(df: DataFrame, w: Workload) -> DataFrame:
     return df.select(*[F.col(f"cell.{c}").alias(f"of_{c}") for c in (*w.dims, "star_mask")], *w.dims, "star_mask", "n", "pos", "prob")
 
 
+def unpruned(base: DataFrame, w: Workload) -> search.SearchResult:
+    data = encode(base, w.dims)
+    return search.enumerate_lattice(data, bar_of(w).resolve(data.n, data.pos))
+
+
+def joined_siblings(base: DataFrame, w: Workload) -> DataFrame:
+    """What the apex's children make of each other, two by two."""
+    ones = cube.full_cube(base, w.dims).where(F.bit_count("star_mask") == len(w.dims) - 1)
+    side = lambda name: ones.select(F.struct(*w.dims, "star_mask").alias(name))
+    pairs = side("a").join(side("b"), F.col("a.star_mask") < F.col("b.star_mask"))
+    return pairs.select(relations.join_of_siblings(w.dims, "a", "b").alias("j")).where("j IS NOT NULL").select("j.*")
+
+
+def flat_path(df: DataFrame, w: Workload) -> DataFrame:
+    names = (*w.dims, "star_mask")
+    return df.select(*[F.col(f"start.{c}").alias(f"start_{c}") for c in names], *names, "n", "pos", "step", "prob")
+
+
+def both_searches(data, bar) -> list[tuple]:
+    out = []
+    for name, method in (("lookahead", search.lookahead_search), ("dynamic", search.dynamic_search)):
+        r = method(data, bar)
+        out.append((name, r.counters["cells_generated"], r.counters["cells_searched"], r.counters["probable_encountered"], r.general().count()))
+    return out
+
+
+def search_sweep(values: tuple[str, ...]) -> Callable[[DataFrame, Workload], DataFrame]:
+    def build(base: DataFrame, w: Workload) -> DataFrame:
+        data = encode(base, w.dims)
+        rows = [(v, *r) for v in values for r in both_searches(data, Threshold.absolute(v).resolve(data.n, data.pos))]
+        return base.sparkSession.createDataFrame(rows, "threshold string, search string, generated long, searched long, encountered long, most_general long")
+
+    return build
+
+
+def dimension_search(sizes: tuple[int, ...], value: str) -> Callable[[DataFrame, Workload], DataFrame]:
+    def build(base: DataFrame, w: Workload) -> DataFrame:
+        rows = []
+        for k in sizes:
+            data = encode(base.groupBy(*w.dims[:k]).agg(F.sum("n").alias("n"), F.sum("pos").alias("pos")), w.dims[:k])
+            rows += [(k, *r) for r in both_searches(data, Threshold.absolute(value).resolve(data.n, data.pos))]
+        return base.sparkSession.createDataFrame(rows, "dimensions int, search string, generated long, searched long, encountered long, most_general long")
+
+    return build
+
+
 def threshold_sweep(values: tuple[str, ...]) -> Callable[[DataFrame, Workload], DataFrame]:
     def build(base: DataFrame, w: Workload) -> DataFrame:
         data = encode(base, w.dims)
@@ -108,9 +156,9 @@ def dimension_sweep(sizes: tuple[int, ...], value: str) -> Callable[[DataFrame,
     return build
 
 
-over("base_cells", "toxic events urgent star half_normal poor signs turns pages parts leaked", lambda b, w: b, oracles.base_cells)
-over("base_probable", "toxic events urgent star half_normal", lambda b, w: cube.base_probable(b, bar_of(w)), oracles.base_probable)
-over("apex_stats", "toxic events urgent star half_normal", lambda b, w: cube.apex_stats(b), oracles.apex_stats)
+over("base_cells", "toxic events urgent star half_normal synthetic poor signs turns pages parts leaked", lambda b, w: b, oracles.base_cells)
+over("base_probable", "toxic events urgent star half_normal synthetic", lambda b, w: cube.base_probable(b, bar_of(w)), oracles.base_probable)
+over("apex_stats", "toxic events urgent star half_normal synthetic", lambda b, w: cube.apex_stats(b), oracles.apex_stats)
 over("cube_expand", "toxic star", lambda b, w: cube.full_cube(b, w.dims), oracles.cube)
 over("cube_lattice", "toxic urgent", lambda b, w: cube.full_cube(b, w.dims, "lattice"), oracles.cube)
 over("bottom_up_cube", "toxic events", lambda b, w: cube.bottom_up_cube(b, w.dims), oracles.cube)
@@ -132,7 +180,7 @@ over("lookahead_visited", "toxic urgent", lambda b, w: visited(found(b, w, "look
 over("lookahead_encountered", "toxic", lambda b, w: (r := found(b, w, "lookahead")).data.decode(r.encountered), oracles.lookahead_encountered)
 over("dynamic_visited", "toxic half_normal", lambda b, w: visited(found(b, w, "dynamic")), oracles.dynamic_visited)
 over("dynamic_encountered", "toxic", lambda b, w: (r := found(b, w, "dynamic")).data.decode(r.encountered), oracles.dynamic_encountered)
-for _order, _make in (("fixed", "live"), ("probability", "all"), ("support", "live"), ("probability_asc", "all")):
+for _order, _make in (("fixed", "live"), ("fixed", "all"), ("probability", "all"), ("support", "live"), ("support", "all"), ("probability_asc", "all"), ("probability_asc", "live")):
     over(
         f"ablation_{_order}_{_make}", "toxic", lambda b, w, o=_order, m=_make: visited(found(b, w, "dynamic", order_by=o, generate=m)),
         lambda w, o=_order, m=_make: oracles.dynamic_visited(w, order=o, live=m == "live"),
@@ -147,6 +195,23 @@ over("example_summary", "example", lambda b, w: summary.succinct_summary(b, w.di
 over("example_lookahead", "example", lambda b, w: visited(found(b, w, "lookahead")), lambda w: oracles.lookahead_visited(w, "0.25", False))
 over("example_dynamic", "example", lambda b, w: visited(found(b, w, "dynamic")), lambda w: oracles.dynamic_visited(w, "0.25", False))
 over("example_counters", "example", counters, lambda w: oracles.counters(w, "0.25", False))
+over("search_measures", "toxic events", lambda b, w: summary.search_measures(b, w.dims, bar_of(w)), oracles.search_measures)
+over("most_general_brute_force", "toxic", lambda b, w: summary.brute_force_most_general(b, w.dims, bar_of(w)), oracles.most_general)
+over("enumerated_lattice", "toxic", lambda b, w: visited(unpruned(b, w)), lambda w: f"WITH {oracles.ctes(w)} SELECT {oracles.cell_columns(w)}, good AS probable FROM cells")
+over("lookahead_reversed", "toxic", lambda b, w: visited(found(b, w, "lookahead", order=w.dims[::-1])), lambda w: oracles.lookahead_visited(w, order=w.dims[::-1]))
+for _method in ("dynamic", "levelwise"):
+    over(f"most_general_supported_{_method}", "toxic", lambda b, w, m=_method: summary.most_general(b, w.dims, bar_of(w), m, min_n=5), lambda w: oracles.supported(w, 5))
+over("cover", "toxic", lambda b, w: relations.cover(b, {"lang": "en", "quality": 1}), lambda w: oracles.cover(w, "lang = 'en' AND quality = 1"))
+over("cell_probability", "toxic", lambda b, w: relations.cell_probability(b, {"lang": "en", "quality": 0}), lambda w: oracles.cell_probability(w, "lang = 'en' AND quality = 0"))
+over("sibling_join", "toxic", lambda b, w: joined_siblings(b, w), oracles.sibling_join)
+over("probable_path", "toxic", lambda b, w: flat_path(relations.probable_path(summary.most_general(b, w.dims, bar_of(w)), b, w.dims), w), oracles.probable_path)
+over("classify_counted", "toxic", lambda b, w: summary.classify_cells(cube.full_cube(b, w.dims), summary.succinct_summary(b, w.dims, bar_of(w)), w.dims, b, cube.resolve(b, bar_of(w))), oracles.classify_counted)
+over("search_sweep", "half_normal", search_sweep(BARS), lambda w: oracles.search_sweep(w, BARS))
+# the complete synthetic shape: its cube is out of reach of SQL, tests compare smaller tables with brute force
+over("search_sweep", "synthetic", search_sweep(("0.47", "0.6", "0.9")), None)
+over("most_general_dynamic", "synthetic", lambda b, w: summary.most_general(b, w.dims, bar_of(w)), None)
+over("dimension_search", "synthetic", dimension_search((4, 6, 8), "0.6"), None)
+over("dimension_sweep_counts", "synthetic", dimension_sweep((4, 5, 6), "0.5"), lambda w: oracles.dimension_sweep(w, (4, 5, 6), "0.5"))
 over("threshold_sweep_counts", "toxic", threshold_sweep(("1.2", "1.5", "2", "3")), lambda w: oracles.threshold_sweep(w, ("1.2", "1.5", "2", "3")))
 over("dimension_sweep_counts", "half_normal", dimension_sweep((2, 3, 4), "0.5"), lambda w: oracles.dimension_sweep(w, (2, 3, 4), "0.5"))
 

@@ -35,9 +35,19 @@ def shared_dir(spark: SparkSession) -> str:
     return _LOCAL[sc.applicationId]
 
 
-def stage(df: DataFrame, label: str) -> DataFrame:
-    """Write to shared storage and read back."""
+#: Rows of a task that writes a table of known size; tasks that write at least.
+TASK_ROWS, LEAST_TASKS = 250_000, 8
+
+
+def stage(df: DataFrame, label: str, rows: int | None = None) -> DataFrame:
+    """Write to shared storage and read back.
+
+    rows: how many there are about, where that is known. Small tables are then written by
+    few tasks, whatever the number of shuffle partitions, and read from few files.
+    """
     spark = df.sparkSession
+    if rows is not None:
+        df = df.coalesce(max(LEAST_TASKS, rows // TASK_ROWS))
     path = f"{shared_dir(spark)}/minorlens-{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)

@@ -118,12 +118,12 @@ def _parts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _leaked(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = load_table(spark, sf_dir, "documents").withColumn("row", F.monotonically_increasing_id())
+    docs = load_table(spark, sf_dir, "documents")
     items = load_table(spark, sf_dir, "benchmark").select(F.col("text").alias("passage")).where(F.length("passage") > 0).distinct()
     # a semi join by containment: each document is read once against the benchmark's passages
-    held = docs.join(items, F.contains(docs["text"], items["passage"]), "left_semi").select("row").withColumn("hit", F.lit(True))
+    held = docs.join(items, F.contains(docs["text"], items["passage"]), "left_semi").select("doc_id").distinct().withColumn("hit", F.lit(True))
     length = F.when(F.col("n_chars") < 500, "S").when(F.col("n_chars") < 3000, "M").otherwise("L")
-    return docs.select("row", "lang", "source", length.alias("len_bucket")).join(held, "row", "left").select("lang", "source", "len_bucket", F.coalesce("hit", F.lit(False)).alias("hit"))
+    return docs.select("doc_id", "lang", "source", length.alias("len_bucket")).join(held, "doc_id", "left").select("lang", "source", "len_bucket", F.coalesce("hit", F.lit(False)).alias("hit"))
 
 
 # Multipliers and modulus of the synthetic measure, portable between engines.
@@ -175,7 +175,8 @@ WORKLOADS = {
         Workload("events", ("hour", "dow", "user_bucket", "k_bucket"), _events, f"SELECT CAST(hour(ts) AS INT) AS hour, CAST(isodow(ts) AS INT) AS dow, CAST(user_id % 10 AS INT) AS user_bucket, CAST(floor(CAST(json_extract_string(props, '$.k') AS INT) / 10) AS INT) AS k_bucket, {_ONE}, CAST(event_type = 'error' AS BIGINT) AS pos FROM events"),
         Workload("urgent", ("l_returnflag", "l_linestatus", "l_linenumber", "discount_pct", "tax_pct"), _lines, f"SELECT l_returnflag, l_linestatus, l_linenumber, CAST(round(l_discount * 100) AS INT) AS discount_pct, CAST(round(l_tax * 100) AS INT) AS tax_pct, {_ONE}, CAST(o_orderpriority = '1-URGENT' AS BIGINT) AS pos FROM lineitem JOIN orders ON l_orderkey = o_orderkey", lift="1.2"),
         Workload("star", ("c_mktsegment", "r_name", "o_orderpriority", "p_type", "l_linestatus"), _star, f"SELECT c_mktsegment, r_name, o_orderpriority, p_type, l_linestatus, {_ONE}, CAST(l_returnflag = 'R' AS BIGINT) AS pos FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey JOIN part ON l_partkey = p_partkey", lift="1.1"),
-        Workload("half_normal", ("d1", "d2", "d3", "d4"), half_normal(4, 20, 20), half_normal_sql(4, 20, 20), lift="1.1", population=True),
+        Workload("half_normal", ("d1", "d2", "d3", "d4"), half_normal(4, 20), half_normal_sql(4, 20), lift="1.1", population=True),
+        Workload("synthetic", tuple(f"d{i + 1}" for i in range(10)), half_normal(), half_normal_sql(), lift="1.1", population=True),
         Workload("poor", ("n_name", "r_name", "c_mktsegment"), _poor, f"SELECT n_name, r_name, c_mktsegment, {_ONE}, {_hit('c_acctbal < 0')} FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"),
         Workload("signs", tuple(f"s{i}" for i in range(8)), _signs, "SELECT " + ", ".join(f"CAST(embedding[{i + 1}] > 0 AS INT) AS s{i}" for i in range(8)) + f", {_ONE}, {_hit('label = 3')} FROM embeddings"),
         Workload("turns", ("turn", "len_bucket"), _turns, f"SELECT turn, CASE WHEN length(text) < 100 THEN 'S' WHEN length(text) < 400 THEN 'M' ELSE 'L' END AS len_bucket, {_ONE}, CAST(role = 'system' AS BIGINT) AS pos FROM conversations"),

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from minorlens.functions.threshold import Bar, Threshold
 from minorlens.operators import cube, relations, summary
-from minorlens.operators.model import GroupSpec, Layout, base_cells, encode
+from minorlens.operators.model import GroupSpec, Layout, base_cells, encode, numbered
 from minorlens.plans import search
 
 
@@ -85,6 +85,41 @@ def test_layout_spreads_over_words():
     assert all(a.mask & b.mask == 0 for a, b in itertools.combinations(lay.fields, 2) if a.word == b.word)
 
 
+def test_support_in_every_search(spark):
+    """min_n against brute force, with base cells below and above it."""
+    rng = random.Random(4)
+    rows = [(tuple(rng.choice("xyz") for _ in range(3)), rng.random() < 0.3) for _ in range(70)]
+    names = ("k0", "k1", "k2")
+    base = base_cells(spark.createDataFrame([(*v, h) for v, h in rows], "k0 string, k1 string, k2 string, hit boolean"), GroupSpec(names, target="hit"))
+    cells = {}
+    for mask in range(8):
+        for values, hit in rows:
+            key = (mask, tuple(None if mask >> (2 - i) & 1 else v for i, v in enumerate(values)))
+            n, p = cells.get(key, (0, 0))
+            cells[key] = (n + 1, p + int(hit))
+    good = {k for k, (n, p) in cells.items() if n >= 6 and 5 * p >= 2 * n}
+    above = lambda a, b: a != b and a[0] & b[0] == b[0] and all(a[0] >> (2 - i) & 1 or a[1][i] == b[1][i] for i in range(3))
+    want = {k for k in good if not any(above(o, k) for o in good)}
+    assert want
+    for method in ("lookahead", "dynamic", "levelwise"):
+        out = summary.most_general(base, names, Threshold.absolute("0.4"), method, min_n=6)
+        assert {(r.star_mask, tuple(r[c] for c in names)) for r in out.collect()} == want, method
+
+
+def test_complete_cubes_of_many_dimensions_are_refused(spark):
+    dims = tuple(f"d{i}" for i in range(24))
+    df = spark.range(3).select(*[(F.col("id") + i).alias(d) for i, d in enumerate(dims)], F.lit(1).cast("long").alias("n"), F.lit(1).cast("long").alias("pos"))
+    with pytest.raises(ValueError):
+        cube.full_cube(df, dims)
+    with pytest.raises(ValueError):
+        cube.full_cube(df, dims, "lattice")
+
+
+def test_codes_given_in_many_tasks(spark):
+    values = spark.createDataFrame([(None,), ("b",), ("a",), ("d",), ("c",)], "value string").repartition(3)
+    assert [(r.value, r.code) for r in numbered(values).orderBy("code").collect()] == [(None, 1), ("a", 2), ("b", 3), ("c", 4), ("d", 5)]
+
+
 @pytest.fixture(scope="module")
 def small(spark):
     rng = random.Random(9)
@@ -110,8 +145,10 @@ def test_invariants(small):
     up = relations.parents(cells, dims)
     assert up.count() == sum(3 - bin(r.star_mask).count("1") for r in cells.collect())
     data = encode(base, dims)
-    every = search.dynamic_search(data, Bar(2, 1, data.n), generate="all")
-    assert every.counters["cells_generated"] == 1
+    for order in search.ORDERS:  # with nothing pruned each cell of the cube is generated once
+        every = search.enumerate_lattice(data, bar, order)
+        assert every.counters["cells_generated"] == every.visited.select(*data.layout.names()).distinct().count() == cells.count()
+    assert search.dynamic_search(data, Bar(2, 1, data.n), generate="all").counters["cells_generated"] == 1
     found = search.dynamic_search(data, bar)
     assert found.visited.select(*data.layout.names()).distinct().count() == found.visited.count()
 
