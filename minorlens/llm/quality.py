@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from minorlens.llm.common import fresh
+from minorlens.llm.common import fresh, stage
 
 LETTERS = re.compile(r"[^\W\d_]+")
 #: Labelled rows fitted on at most, telling words at most and their least z-score, ridge penalty.
@@ -83,12 +83,14 @@ def fit(docs: DataFrame, labels: DataFrame, good: Column, text_col: str = "text"
     """The text model, from at most `rows` labelled documents.
 
     Rows without id or label teach nothing; an id labelled twice is good if all its
-    labels say so; without labelled rows every text has probability one half.
+    labels say so, and an id of several texts teaches by the least of them, so the bound holds
+    however often rows repeat; without labelled rows every text has probability one half.
     """
     marks = labels.select(F.col(id_col).alias("id"), good.cast("int").alias("y")).dropna().groupBy("id").agg(F.min("y").alias("y"))
     # at most SAMPLE_ROWS ids and marks
     some = F.broadcast(sample_of(marks, rows))
-    train = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).join(some, "id").select("y", "text")
+    texts = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).join(some, "id")
+    train = texts.groupBy("id", "y").agg(F.min("text").alias("text")).select("y", "text")
 
     def local(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         seen = (Counter(), Counter())
@@ -211,8 +213,17 @@ def with_quality(docs: DataFrame, model: Model, site: str = "source", section: s
 
     Null and empty texts are judged as texts without words; null sites and sections
     are a site and a section each; repeated rows get equal answers; an empty table
-    stays empty; columns with the output's names are replaced.
+    stays empty; long texts are judged whole; columns with the output's names are replaced.
+    Texts are scored once, and what was scored is written before the sites are summed.
     """
     scored = docs.drop("p_text", "site_rate", "quality", "keep").withColumn("p_text", text_probability(docs.sparkSession, model, F.col(text_col)))
+    scored = stage(scored, "scored")
     sites = site_posteriors(scored, "p_text", site, section)
     return with_posterior(scored, sites, "p_text", site, section).withColumn("keep", F.col("quality") >= KEEP_FROM)
+
+
+def without_rejected(docs: DataFrame, model: Model, site: str = "source", section: str = "lang", text_col: str = "text") -> DataFrame:
+    """The documents that with_quality keeps, with their own columns, whatever those are called."""
+    own = {c: f"own{i}" for i, c in enumerate(docs.columns)}
+    out = with_quality(docs.select(*[F.col(f"`{c}`").alias(name) for c, name in own.items()]), model, own[site], own[section], own[text_col])
+    return out.where("keep").select(*[F.col(name).alias(c) for c, name in own.items()])
