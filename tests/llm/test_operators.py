@@ -200,6 +200,40 @@ def test_language(spark, docs, empty, sf):
     assert langid.with_language(empty, table).count() == 0
 
 
+def test_language_matches_brute_force(spark, sf):
+    """Profiles, distances, winners and scores from dictionaries of n-grams, word by word."""
+    rows = [r for r in spark.read.parquet(f"{sf}/documents.parquet").limit(60).collect()]
+    key = lambda g: sum(ord(c) << langid.BITS * (len(g) - 1 - i) for i, c in enumerate(g))
+
+    def grams(text):
+        out = {}
+        for word in re.findall(r"[^\W\d_]+", text.lower()):
+            padded = f"\x01{word}\x01"
+            for n in (1, 2, 3):
+                for i in range(len(padded) - n + 1):
+                    g = padded[i:i + n]
+                    if g != "\x01":
+                        out[key(g)] = out.get(key(g), 0) + 1
+        return out
+
+    ranked = lambda counts: [g for g, _ in sorted(counts.items(), key=lambda x: (-x[1], x[0]))[: langid.RANKS]]
+    totals = {}
+    for r in rows:
+        own = totals.setdefault(r.lang, {})
+        for g, n in grams(r.text).items():
+            own[g] = own.get(g, 0) + n
+    profiles = {lang: ranked(c) for lang, c in totals.items()}
+    df = spark.createDataFrame([(r.doc_id, r.text, r.lang) for r in rows], "doc_id long, text string, lang string")
+    assert langid.learn_profiles(df) == profiles
+    for r in langid.with_language(df, df).collect():
+        mine, far = ranked(grams(r.text)), {}
+        for lang, p in profiles.items():
+            place = {g: i for i, g in enumerate(p)}
+            far[lang] = sum(abs(place[g] - i) if g in place else langid.RANKS for i, g in enumerate(mine)) / (langid.RANKS * len(mine))
+        a, b, *_ = sorted(far.items(), key=lambda x: (x[1], x[0]))
+        assert r.lang_pred == a[0] and abs(r.score - b[1] / (a[1] + b[1])) < 1e-9
+
+
 def test_texts_in_no_learned_language_are_rejected(spark):
     rng = np.random.default_rng(2)
     alphabets = {"xa": "aeinrst", "xb": "oulkmdv"}
@@ -350,6 +384,34 @@ def test_site_posteriors_shrink(spark):
     assert abs(rate["big"] - 0.9) < 0.02 and abs(rate["bad"] - 0.1) < 0.02 and 0 < rate["new"] < mean
 
 
+def test_posteriors_match_the_formula(spark):
+    """Site and section rates, and the combined odds, from sums written out."""
+    rng = np.random.default_rng(11)
+    rows = [(i, f"h{rng.integers(5)}" if i % 9 else None, f"p{rng.integers(3)}", float(np.clip(rng.normal(0.6, 0.2), 0.02, 0.98))) for i in range(300)]
+    df = spark.createDataFrame(rows, "id long, site string, section string, p double")
+    out = quality.with_posterior(df, quality.site_posteriors(df, "p", "site", "section"), "p", "site", "section").toPandas().set_index("id")
+    t = pd.DataFrame(rows, columns=["id", "site", "section", "p"]).fillna({"site": "none"})
+    mean = t.p.mean()
+
+    def worth(rate, n, parent):
+        many = n > 1
+        between = max(((rate - parent) ** 2)[many].mean() - (rate * (1 - rate) / n)[many].mean(), 1e-9)
+        return min(quality.PRIOR_MOST, max(quality.PRIOR_LEAST, (parent * (1 - parent))[many].mean() / between - 1))
+
+    sites = t.groupby("site").p.agg(["size", "sum"])
+    w1 = worth(sites["sum"] / sites["size"], sites["size"], pd.Series(mean, sites.index))
+    sites["rate"] = (sites["sum"] + w1 * mean) / (sites["size"] + w1)
+    parts = t.groupby(["site", "section"]).p.agg(["size", "sum"])
+    parent = pd.Series([sites.rate[s] for s, _ in parts.index], parts.index)
+    w2 = worth(parts["sum"] / parts["size"], parts["size"], parent)
+    odds = lambda x: np.log(x / (1 - x))
+    for r in t.itertuples():
+        k = (r.site, r.section)
+        rate = (parts["sum"][k] - r.p + w2 * parent[k]) / (parts["size"][k] - 1 + w2)
+        combined = 1 / (1 + np.exp(-(odds(r.p) + odds(rate) - odds(mean))))
+        assert abs(out.site_rate[r.id] - rate) < 1e-9 and abs(out.quality[r.id] - combined) < 1e-9
+
+
 def test_urls(spark):
     rules = queries.URL_RULES
     cases = {
@@ -421,6 +483,67 @@ def test_image_copies(spark):
     known = out[out.id.isin(list(truth))]
     assert (known.class_id % 10 == 0).mean() >= 0.9
     assert all(truth[int(r.id)] == int(r.class_id) // 10 for r in known.itertuples())
+    assert sorted(out[~out.decoded].id.dropna()) == [900, 901, 902] and (out.kept == ((out.id == out.class_id) | out.class_id.isna())).all()
     odd = out.set_index("id").class_id
     assert odd[901] == odd[902] == 901 and odd[900] == 900 and odd[904] == 904
     assert media.image_copies(df.limit(0), "img", "id").count() == 0
+
+
+def test_image_copies_in_crowds(spark):
+    """A group of hundreds of variants, and unrelated pictures that share a mark: keys of both are crowded."""
+    rng = np.random.default_rng(9)
+
+    def scene(side):
+        a = rng.normal(size=(side, side))
+        for _ in range(3):
+            a = media._blur(a)
+        return 128 + 40 * a / a.std()
+
+    hub = scene(80)
+    rows = [(0, pgm(hub))] + [(k, pgm(hub[k % 5:80 - k % 3, k % 4:] * (0.8 + 0.001 * k) + rng.normal(0, 3, hub[k % 5:80 - k % 3, k % 4:].shape))) for k in range(1, 240)]
+    mark = scene(30)
+    for k in range(300, 340):  # one mark with too few corners for a link, at one place in each
+        a = scene(96)
+        a[30:60, 30:60] = mark
+        rows.append((k, pgm(a)))
+    found = media.describe(media.decode(rows[-1][1]))
+    other = media.describe(media.decode(rows[-2][1]))
+    shared = media.agreeing(*found, *other)
+    df = spark.createDataFrame([(i, bytearray(m)) for i, m in rows], "id long, img binary")
+    out = media.image_copies(df, "img", "id").toPandas().set_index("id").class_id
+    assert (out[out.index < 300] == 0).mean() >= 0.95
+    pairs = [(x, y) for x in range(300, 340) for y in range(300, x)]
+    pic = {i: media.describe(media.decode(m)) for i, m in rows if i >= 300}
+    root = {i: i for i in pic}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for x, y in pairs:
+        if media.agreeing(*pic[y], *pic[x]) >= media.AGREE:
+            a, b = sorted((find(x), find(y)))
+            root[b] = a
+    assert shared < 36 and out[out.index >= 300].to_dict() == {i: find(i) for i in pic}
+
+
+def test_crops_of_large_pictures():
+    """Crops to a tenth, a quarter and a half of the area keep enough corners for a link; other pictures do not link."""
+    rng = np.random.default_rng(10)
+
+    def scene(side):
+        a = rng.normal(size=(side, side))
+        for _ in range(3):
+            a = media._blur(a)
+        return 128 + 40 * a / a.std()
+
+    for side in (256, 400):
+        a = scene(side)
+        whole = media.describe(a.astype(np.float32))
+        for share in (0.1, 0.25, 0.5):
+            k = int(side * share**0.5)
+            y, x = (side - k) // 3, (side - k) // 2
+            crop = a[y:y + k, x:x + k] * 0.9 + rng.normal(0, 2, (k, k))
+            assert media.agreeing(*media.describe(crop.astype(np.float32)), *whole) >= media.AGREE
+        assert media.agreeing(*media.describe(scene(side).astype(np.float32)), *whole) < media.AGREE
