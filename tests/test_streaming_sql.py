@@ -103,7 +103,7 @@ def test_every_core_query_has_an_oracle():
 def test_summary_table_function(spark):
     """Per partition, as the distributed summary gives it."""
     register_functions(spark)
-    rows = [(g, a, b, (i * 7 + len(a)) % 5 < 2) for i, (g, a, b) in enumerate([(g, a, b) for g in "xy" for a in ("p", "q", None) for b in ("1", "2") for _ in range(4)])]
+    rows = [(g, a, b, (i * 7 + len(a or "")) % 5 < 2) for i, (g, a, b) in enumerate([(g, a, b) for g in "xy" for a in ("p", "q", None) for b in ("1", "2") for _ in range(4)])]
     df = spark.createDataFrame(rows, "g string, a string, b string, hit boolean")
     df.createOrReplaceTempView("grouped")
     for g in "xy":
