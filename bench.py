@@ -3,8 +3,8 @@
 BENCH_SF_DIR (default /root/testdata/sf0.1) and BENCH_CPUS choose data and cores. The
 default synthetic table of the published experiments (10 dimensions of 100 values, about
 100 000 base cells at sf0.1) is searched both ways, search and generality filter
-apart; sweeps over nine thresholds, four to ten dimensions and four numbers of rows
-follow. Counters go into the line too, with what the paper reports of them: cells saved,
+apart; sweeps over thresholds, dimensions and numbers of rows follow, at more points
+with BENCH_ALL=1. Counters go into the line too, with what the paper reports of them: cells saved,
 seconds a cell, speed-up; and the JVM's peak memory.
 """
 
@@ -25,6 +25,8 @@ from minorlens.sources.workloads import half_normal
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 FULL = os.environ.get("BENCH_FULL", "1") == "1"
+#: All nine thresholds and each number of dimensions; else some of them.
+ALL = os.environ.get("BENCH_ALL", "0") == "1"
 
 
 def session() -> SparkSession:
@@ -83,15 +85,15 @@ def main() -> None:
     args = (out, counts, measures)
     six = synthetic(spark, 6, 6)
     run(six, "0.9", "warm_up", {}, {}, {})
-    for t in ("0.45", "0.47", "0.5", "0.55", "0.6", "0.7", "0.75", "0.8", "0.9"):
+    for t in ("0.45", "0.47", "0.5", "0.55", "0.6", "0.7", "0.75", "0.8", "0.9") if ALL else ("0.47", "0.6", "0.9"):
         run(six, t, f"6d_{t}", *args)
-    for dims in (4, 5, 7, 8) + ((9,) if FULL else ()):
+    for dims in (4, 5, 7, 8, 9) if ALL else (4, 8):
         run(synthetic(spark, dims, 6), "0.6", f"{dims}d_0.6", *args)
-    for one_in in (24, 12, 3):
+    for one_in in (24, 12, 3) if ALL else (12,):
         run(synthetic(spark, 6, one_in), "0.6", f"6d_0.6_one_in_{one_in}", *args)
     if FULL:
         ten = synthetic(spark, 10, 6)
-        for t in ("0.47", "0.6"):
+        for t in ("0.47", "0.6") if ALL else ("0.47",):
             run(ten, t, f"10d_{t}", *args)
     line = {"metric": "headline seconds", "value": round(sum(out.values()), 2), "unit": "sec", "queries": out, "measures": measures, "counters": counts}
     print(json.dumps(line | {"jvm_peak_mb": peak_mb(spark), "sf": os.path.basename(SF.rstrip("/")).removeprefix("sf"), "cpus": int(CPUS)}))
