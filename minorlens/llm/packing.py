@@ -11,21 +11,29 @@ window of a shard can have padding.
 
 from __future__ import annotations
 
+import ctypes
 import math
 import re
 import unicodedata
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from minorlens.llm.common import stage, unstage
 
-#: Characters that the tokenizer's normaliser leaves alone once they are in lower case.
-PLAIN = re.compile("[\t\n\r -~\u00a1-\u024f]*")
+#: Found in no text whose characters the tokenizer's normaliser leaves alone once they are in lower case (RE2).
+NOT_PLAIN = r"[^\t\n\r -~\x{a1}-\x{24f}]"
+#: Besides these, what may spell a special token, and the capital that is two characters in lower case.
+NOT_LOOKED_UP = NOT_PLAIN + r"|<\||\x{130}"
+#: No pre-token has a letter before one of these, so a space there changes none.
+WORD_ENDS = r"(\p{L})([^\s\p{L}\p{N}])"
 _letters = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.category(c)[0] == "L")
 _numbers = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.category(c)[0] == "N")
 # The endings and the order of kinds in the pattern that the tokenizer file states.
@@ -33,6 +41,8 @@ PRETOKEN = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_letters}]+|[{_numbers}]|[^\s
 
 #: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, their longest, closing id.
 WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CACHE_CHARS, CLOSING_ID = 2048, 1 << 22, 4096, 24, 500_000, 64, 1
+#: Bytes of text that are encoded at once, but for a longer text alone.
+SLICE = 8 << 20
 #: Dimensions of a projection, documents that the splits are learned from, passes of a split, excess from which a shard is dealt again.
 SKETCH, LEARN_FROM, PASSES, EXCESS = 64, 1 << 15, 6, 1.5
 #: BM25 saturation and length weight.
@@ -51,8 +61,9 @@ class TextEncoder(dict):
 
     The tokenizer lower-cases, drops white space, cuts the rest into pre-tokens and merges
     within each, so what stands between white space has the same ids in any text. Texts
-    of characters that its normaliser leaves alone but for case are looked up piece by piece,
-    and pieces not met before are cut by the same pattern and merged by the tokenizer's
+    of characters that its normaliser leaves alone but for case are split as arrays, many at a
+    time, words parted from the marks behind them; each different piece is looked up once, and pieces
+    not met before are cut by the same pattern and merged by the tokenizer's
     model; all other texts, and those that may spell a special token, go to it as they are.
     """
 
@@ -62,14 +73,14 @@ class TextEncoder(dict):
         super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
         self.model, self.marks = self.tokenizer.model, _byte_marks()
-        self.dtype = id_type(path)
+        self.dtype = np.dtype(id_type(path))
         self.closing = np.array([CLOSING_ID], self.dtype).tobytes()
 
     def __missing__(self, piece: str) -> bytes:
         found = []
-        for p in PRETOKEN.findall(piece):
-            found += self.model.tokenize(p if p.isascii() else "".join([self.marks[b] for b in p.encode()]))
-        ids = np.array([t.id for t in found], self.dtype).tobytes()
+        for p in [piece] if piece.isalpha() else PRETOKEN.findall(piece):
+            found += [t.id for t in self.model.tokenize(p if p.isascii() else "".join([self.marks[b] for b in p.encode()]))]
+        ids = array(self.dtype.char, found).tobytes()
         if len(piece) <= CACHE_CHARS:
             if len(self) >= CACHE_SIZE:
                 self.clear()
@@ -78,12 +89,32 @@ class TextEncoder(dict):
 
     def encode(self, text: str | None) -> bytes:
         """Little-endian ids of dtype, the closing id at the end."""
-        if not text:
-            return self.closing
-        low = text.lower()
-        if not (PLAIN.fullmatch(text) and PLAIN.fullmatch(low)) or "<|" in text:
-            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, self.dtype).tobytes() + self.closing
-        return b"".join([*map(self.__getitem__, low.split()), self.closing])
+        return self.encode_all(pa.array([text], pa.string()))[0].tobytes()
+
+    def encode_all(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts, each with the closing id at its end, and len(texts) + 1 bounds."""
+        texts = texts.fill_null("")
+        low = pc.utf8_lower(texts)
+        odd = pc.or_(pc.match_substring_regex(texts, NOT_LOOKED_UP), pc.match_substring_regex(low, NOT_PLAIN))
+        pieces = pc.ascii_split_whitespace(pc.replace_substring_regex(pc.if_else(odd, "", low), WORD_ENDS, r"\1 \2"))
+        different = pieces.values.dictionary_encode()
+        known = [self[p] for p in different.dictionary.to_pylist()]
+        size = np.fromiter(map(len, known), np.int64, len(known)) // self.dtype.itemsize
+        flat, start = np.frombuffer(b"".join(known), self.dtype), np.cumsum(size) - size
+        piece = different.indices.to_numpy()
+        n = size[piece]
+        upto = np.concatenate([[0], np.cumsum(n)])
+        ids = flat[np.arange(upto[-1]) + np.repeat(start[piece] - upto[:-1], n)]
+        ends = upto[pieces.offsets.to_numpy()]
+        if pc.any(odd).as_py():
+            each = [ids[a:b] for a, b in zip(ends[:-1], ends[1:])]
+            for i in np.flatnonzero(odd.to_numpy(zero_copy_only=False)):
+                each[i] = np.array(self.tokenizer.encode(texts[i].as_py(), add_special_tokens=False).ids, self.dtype)
+            ids, ends = np.concatenate(each), np.cumsum([0, *map(len, each)])
+        rows = np.arange(len(texts) + 1)
+        out = np.full(len(ids) + len(texts), CLOSING_ID, self.dtype)
+        out[np.arange(len(ids)) + np.repeat(rows[:-1], np.diff(ends))] = ids
+        return out, ends + rows
 
 
 @lru_cache(maxsize=2)
@@ -100,35 +131,66 @@ def encoder_of(path: str) -> TextEncoder:
     return TextEncoder(path)
 
 
+def forget_texts() -> None:
+    """Give the table's memory back: all texts are encoded by now, and it takes more room than a shard."""
+    if encoder_of.cache_info().currsize:
+        encoder_of.cache_clear()
+        pa.default_memory_pool().release_unused()
+        if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+            libc.malloc_trim(0)
+
+
+def slices(batch: pa.RecordBatch, text_col: str) -> Iterator[pa.RecordBatch]:
+    """The batch in parts of about SLICE bytes of text."""
+    part = np.cumsum(pc.fill_null(pc.binary_length(batch.column(text_col)), 0).to_numpy(zero_copy_only=False).astype(np.int64)) // SLICE
+    bounds = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), len(part)]
+    for a, b in zip(bounds[:-1], bounds[1:]):
+        if a < b:
+            yield batch.slice(a, b - a)
+
+
+def id_lists(column: pa.Array | pa.ChunkedArray, dtype: str) -> list[np.ndarray]:
+    """The ids of each row, without copying them."""
+    return [np.frombuffer(x.as_buffer(), dtype) for x in column]
+
+
+def as_binary(values: np.ndarray, bounds: np.ndarray) -> pa.Array:
+    """A binary column of values between bounds."""
+    at = bounds * values.itemsize
+    small = at[-1] < 1 << 31
+    column = pa.Array.from_buffers(pa.binary() if small else pa.large_binary(), len(at) - 1, [None, pa.py_buffer(at.astype(np.int32 if small else np.int64)), pa.py_buffer(values)])
+    return column if small else column.cast(pa.binary())
+
+
 def tokenised(docs: DataFrame, tokenizer_path: str, text_col: str, id_col: str) -> DataFrame:
     """at: the row's number, n, ids (little-endian, of the tokenizer's id_type), and key: the id column."""
 
-    def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = encoder_of(tokenizer_path)
         for batch in batches:
-            ids = [encoder.encode(t) for t in batch.pop("text")]
-            yield batch.assign(n=[len(x) // len(encoder.closing) for x in ids], ids=ids)
+            for t in slices(batch, "text"):
+                ids, bounds = encoder.encode_all(t.column("text"))
+                yield pa.RecordBatch.from_arrays([t.column("at"), t.column("key"), pa.array(np.diff(bounds)), as_binary(ids, bounds)], ["at", "key", "n", "ids"])
 
     rows = docs.select(F.monotonically_increasing_id().alias("at"), F.col(id_col).alias("key"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInPandas(encode, f"at long, key {docs.schema[id_col].dataType.simpleString()}, n long, ids binary")
+    return rows.mapInArrow(encode, f"at long, key {docs.schema[id_col].dataType.simpleString()}, n long, ids binary")
 
 
 def document_frequencies(tokens: DataFrame, dtype: str = "<u4") -> np.ndarray:
     """In how many documents each id occurs; as long as the largest id, so bounded by the vocabulary."""
 
-    def local(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder_of.cache_clear()  # all texts are encoded by now, and the table takes more room than a shard
+    def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget_texts()
         seen = np.zeros(1 << 16, np.int64)
         for batch in batches:
-            for ids in batch["ids"]:
-                terms = np.frombuffer(ids, dtype)
+            for terms in id_lists(batch.column("ids"), dtype):
                 if (top := int(terms.max())) >= len(seen):
                     seen = np.concatenate([seen, np.zeros(top + 1 - len(seen), np.int64)])
                 seen[terms] += 1  # repeated indices count once
         terms = np.flatnonzero(seen)
-        yield pd.DataFrame({"term": terms, "df": seen[terms]})
+        yield pa.RecordBatch.from_arrays([pa.array(terms), pa.array(seen[terms])], ["term", "df"])
 
-    rows = tokens.select("ids").mapInPandas(local, "term long, df long").groupBy("term").agg(F.sum("df").alias("df")).collect()
+    rows = tokens.select("ids").mapInArrow(local, "term long, df long").groupBy("term").agg(F.sum("df").alias("df")).collect()
     out = np.zeros(max((r["term"] for r in rows), default=0) + 1, np.int64)
     for r in rows:
         out[r["term"]] = r["df"]
@@ -139,6 +201,13 @@ def bm25(tf: np.ndarray, length: np.ndarray | int, mean_length: float) -> np.nda
     return tf * (K1 + 1) / (tf + K1 * (1 - LENGTH_WEIGHT + LENGTH_WEIGHT * length / mean_length))
 
 
+def term_counts(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The different ids and how often each occurs."""
+    ordered = np.sort(ids, kind="stable")  # ids of two bytes are sorted by their digits
+    first = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]]))
+    return ordered[first], np.diff(first, append=len(ordered))
+
+
 @lru_cache(maxsize=1)
 def _directions(terms: int) -> np.ndarray:
     """A fixed random direction of each term."""
@@ -147,8 +216,8 @@ def _directions(terms: int) -> np.ndarray:
 
 def sketch(ids: np.ndarray, idf: np.ndarray, mean_length: float) -> np.ndarray:
     """Projection of a document's BM25 weights, of length 1; equal documents have equal ones."""
-    terms, tf = np.unique(ids, return_counts=True)
-    out = (idf[terms] * bm25(tf, len(ids), mean_length)).astype(np.float32) @ _directions(len(idf))[terms]
+    terms, tf = term_counts(ids)
+    out = (idf[terms] * bm25(tf, len(ids), mean_length)).astype(np.float32) @ _directions(len(idf)).take(terms, axis=0)
     return out / max(float(np.linalg.norm(out)), 1e-9)
 
 
@@ -220,14 +289,14 @@ class ShardIndex:
     """BM25 over the documents of one shard, with the corpus's frequencies."""
 
     def __init__(self, docs: list[np.ndarray], idf: np.ndarray, mean_length: float):
-        self.terms, tfs = zip(*(np.unique(d, return_counts=True) for d in docs))
+        self.terms, tfs = zip(*map(term_counts, docs))
         doc = np.repeat(np.arange(len(docs)), [len(t) for t in self.terms])
         term, tf = np.concatenate(self.terms), np.concatenate(tfs).astype(np.float32)
         length = np.array([len(d) for d in docs], np.float32)[doc]
         weight = idf[term] * bm25(tf, length, mean_length)
         order = np.argsort(term, kind="stable")
         self.doc, self.weight = doc[order], weight[order].astype(np.float32)
-        self.bounds = np.searchsorted(term[order], np.arange(len(idf) + 1))
+        self.bounds = np.concatenate([[0], np.cumsum(np.bincount(term, minlength=len(idf)))])
         self.tfs, self.idf, self.n = tfs, idf, len(docs)
 
     def query(self, i: int) -> np.ndarray:
@@ -315,7 +384,7 @@ def in_shards(tokens: DataFrame, dtype: str, idf: np.ndarray, mean_length: float
     def route(ids: pd.Series, ties: pd.Series) -> pd.Series:
         if not len(ids):
             return pd.Series([], dtype="int64")
-        encoder_of.cache_clear()
+        forget_texts()
         return pd.Series(routed(np.stack([sketch(np.frombuffer(x, dtype), *given.value) for x in ids]), ties.to_numpy(), splits.value))
 
     dealt = stage(tokens.select("key", "at", "n", "ids", route("ids", tie).alias("shard")), "routed")
@@ -349,15 +418,20 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, shard_token
     shared = spark.sparkContext.broadcast((idf, total / max(rows, 1)))
     key_type = docs.schema[id_col].dataType.simpleString()
 
-    def packed(pdf: pd.DataFrame) -> pd.DataFrame:
-        encoder_of.cache_clear()
-        pdf = pdf.sort_values("at", kind="stable").reset_index(drop=True)
+    def packed(group: pa.Table) -> pa.Table:
+        forget_texts()
+        order = np.argsort(group["at"].to_numpy(), kind="stable")
         idf, mean_length = shared.value
-        ids = [np.frombuffer(x, dtype) for x in pdf["ids"]]
-        pieces = fill_windows([len(x) for x in ids], ShardIndex(ids, idf, mean_length).scores, window)
-        shard = int(pdf["shard"].iloc[0])
-        rows = [(pdf["key"].iat[i], s, k, ids[i][s:s + k].astype("<u4").tobytes(), len(ids[i]), (shard << 32) + q, o) for i, s, k, q, o in pieces]
-        return pd.DataFrame(rows, columns=["key", "start", "length", "ids", "doc_tokens", "sequence_id", "offset"])
-
-    out = dealt.groupBy("shard").applyInPandas(packed, f"key {key_type}, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")
+        given = id_lists(group["ids"], dtype)
+        ids = [given[i] for i in order]
+        lengths = [len(x) for x in ids]
+        doc, start, length, sequence, offset = np.array(fill_windows(lengths, ShardIndex(ids, idf, mean_length).scores, window), np.int64).T
+        cut = np.concatenate([ids[i][s:s + k] for i, s, k in zip(doc, start, length)]).astype("<u4")
+        columns = {
+            "key": group["key"].take(pa.array(order[doc])), "start": start, "length": length, "ids": as_binary(cut, np.concatenate([[0], np.cumsum(length)])),
+            "doc_tokens": np.array(lengths)[doc], "sequence_id": (group["shard"][0].as_py() << 32) + sequence, "offset": offset,
+        }
+        return pa.table(columns)
+
+    out = dealt.groupBy("shard").applyInArrow(packed, f"key {key_type}, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")
     return out.withColumnRenamed("key", id_col)
