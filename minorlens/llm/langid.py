@@ -16,7 +16,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from minorlens.llm.common import fresh
+from minorlens.llm.common import fresh, give_back, giving_back
 
 #: Ranks in a profile; n-gram counts of texts gathered before they are merged.
 RANKS, GATHERED = 300, 1_000_000
@@ -91,7 +91,7 @@ def learn_profiles(train: DataFrame, lang_col: str = "lang", text_col: str = "te
             yield pd.DataFrame({"lang": lang, "gram": grams, "n": counts})
 
     rows = train.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).dropna()
-    counts = rows.mapInPandas(local, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    counts = rows.mapInPandas(giving_back(local), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     order = Window.partitionBy("lang").orderBy(F.desc("n"), "gram")
     top = counts.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= RANKS)
     out: dict[str, list[int]] = {}
@@ -177,6 +177,7 @@ def evidence(spark: SparkSession, profiles: dict[str, list[int]], text: Column)
                 d = model.distances(t)
                 rows.append((None, None) if d is None else (float(d.min()), min(len(gram_counts(t)[0]), RANKS).bit_length()))
             yield pd.DataFrame({"distance": [r[0] for r in rows], "size": pd.array([r[1] for r in rows], "Int32")})
+        give_back()
 
     return measure(text)
 

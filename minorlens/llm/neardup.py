@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from minorlens.llm.common import fresh, stage, unstage
+from minorlens.llm.common import fresh, giving_back, stage, unstage
 
 #: Words of a shingle, tokens of a signature, trees, depth, members of a small node.
 SHINGLE, TOKENS, TREES, DEPTH, SMALL = 5, 64, 14, 5, 10
@@ -130,7 +130,7 @@ def document_sets(docs: DataFrame) -> DataFrame:
             yield batch.assign(**{name: [f[k] for f in found] for k, name in enumerate(("n_shingles", "digest", "sig", "odd"))})
 
     kind = docs.schema["id"].dataType.simpleString()
-    return docs.mapInPandas(build, f"rk long, rk2 long, id {kind}, n_shingles long, digest binary, sig array<int>, odd array<long>")
+    return docs.mapInPandas(giving_back(build), f"rk long, rk2 long, id {kind}, n_shingles long, digest binary, sig array<int>, odd array<long>")
 
 
 def _position(b: Column, level: int) -> Column:
@@ -320,7 +320,7 @@ def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
                 yield pd.DataFrame({"cid": part["cid"], "shingles": [shingles(t).view(np.int64) for t in part["text"]]})
 
     rows = docs.select("rk", "rk2", "text").join(wanted, ["rk", "rk2"]).select("cid", "text")
-    return rows.mapInPandas(build, "cid long, shingles array<long>").dropDuplicates(["cid"])
+    return rows.mapInPandas(giving_back(build), "cid long, shingles array<long>").dropDuplicates(["cid"])
 
 
 def components(links: DataFrame, rows: int | None = None, limit: int = 60) -> DataFrame:

@@ -11,13 +11,12 @@ window of a shard can have padding.
 
 from __future__ import annotations
 
-import ctypes
+import json
 import math
 import re
 import unicodedata
-from array import array
 from collections.abc import Iterator
-from functools import lru_cache
+from functools import cached_property, lru_cache
 
 import numpy as np
 import pandas as pd
@@ -26,7 +25,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from minorlens.llm.common import stage, unstage
+from minorlens.llm.common import batches_of, give_back, giving_back, stage, unstage
 
 #: Found in no text whose characters the tokenizer's normaliser leaves alone once they are in lower case (RE2).
 NOT_PLAIN = r"[^\t\n\r -~\x{a1}-\x{24f}]"
@@ -39,10 +38,12 @@ _numbers = "".join(re.escape(c) for c in map(chr, range(0x250)) if unicodedata.c
 # The endings and the order of kinds in the pattern that the tokenizer file states.
 PRETOKEN = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_letters}]+|[{_numbers}]|[^\s{_letters}{_numbers}]+")
 
-#: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, their longest, closing id.
-WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CACHE_CHARS, CLOSING_ID = 2048, 1 << 22, 4096, 24, 500_000, 64, 1
+#: Window length, tokens and documents of a shard, terms of a query, entries of a worker's table, their mean length at most, closing id.
+WINDOW, SHARD_TOKENS, SHARD_DOCS, QUERY_TERMS, CACHE_SIZE, CACHE_CHARS, CLOSING_ID = 2048, 1 << 22, 4096, 24, 250_000, 64, 1
+#: New pre-tokens from which the table of merges is made.
+LEAST_WORDS = 64
 #: Bytes of text that are encoded at once, but for a longer text alone.
-SLICE = 8 << 20
+SLICE = 4 << 20
 #: Dimensions of a projection, documents that the splits are learned from, passes of a split, excess from which a shard is dealt again.
 SKETCH, LEARN_FROM, PASSES, EXCESS = 64, 1 << 15, 6, 1.5
 #: BM25 saturation and length weight.
@@ -56,36 +57,193 @@ def _byte_marks() -> list[str]:
     return [chr(b if b in shown else next(rest)) for b in range(256)]
 
 
-class TextEncoder(dict):
+class Merges:
+    """The merges of a byte-level vocabulary, done for many words at a time.
+
+    Every round merges each word's pair of least rank, the leftmost of equal ones, until no
+    word has a pair that the vocabulary merges. Ranks are looked up in a table with open addresses.
+    """
+
+    #: Bytes of the longest word, words at a time, bits of a place in a word; rank of no pair.
+    LONGEST, AT_ONCE, BITS, NEVER = 64, 1 << 14, 6, np.int32((1 << 31) - 1)
+
+    def __init__(self, model: dict):
+        vocab, suffix, marks = model["vocab"], model.get("end_of_word_suffix") or "", _byte_marks()
+        pairs = [m if isinstance(m, list) else m.split(" ") for m in model["merges"]]
+        #: Of each byte inside a word and at its end.
+        self.first = np.array([[vocab.get(m, -1) for m in marks], [vocab.get(m + suffix, -1) for m in marks]], np.int32)
+        self.made = np.array([vocab[a + b] for a, b in pairs], np.int32)
+        self.usable = bool((self.first >= 0).all()) and len(pairs) < 1 << 31 - self.BITS and not model.get("continuing_subword_prefix") and not model.get("ignore_merges") and not model.get("dropout")
+        pair = np.array([vocab[a] << 32 | vocab[b] for a, b in pairs], np.int64)
+        self.bits = max(4, (4 * len(pair)).bit_length())
+        self.pairs, self.ranks = np.full(1 << self.bits, -1, np.int64), np.full(1 << self.bits, -1, np.int32)
+        rank, slot = np.arange(len(pair)), self._slot(pair)
+        while len(rank):
+            free = np.flatnonzero(self.pairs[slot] == -1)
+            taken, which = np.unique(slot[free], return_index=True)
+            put = free[which]
+            self.pairs[taken], self.ranks[taken] = pair[rank[put]], rank[put]
+            rank, slot = np.delete(rank, put), self._next(np.delete(slot, put))
+
+    def _slot(self, pair: np.ndarray) -> np.ndarray:
+        return (pair.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - self.bits)).view(np.int64)
+
+    def _next(self, slot: np.ndarray) -> np.ndarray:
+        return (slot + 1) & ((1 << self.bits) - 1)
+
+    def order(self, left: np.ndarray, right: np.ndarray, place: np.ndarray | int) -> np.ndarray:
+        """Rank and place of each pair in one number, NEVER where it is not merged."""
+        pair = left.astype(np.int64) << 32 | right
+        slot = self._slot(pair)
+        there = self.pairs[slot]
+        rank = np.where(there == pair, self.ranks[slot], -1)
+        todo = np.flatnonzero((there != pair) & (there != -1))
+        while len(todo):
+            slot[todo] = self._next(slot[todo])
+            there = self.pairs[slot[todo]]
+            hit = there == pair[todo]
+            rank[todo[hit]] = self.ranks[slot[todo[hit]]]
+            todo = todo[~hit & (there != -1)]
+        return np.where(rank >= 0, rank << self.BITS | place, self.NEVER)
+
+    def ids(self, data: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the words of 1 to LONGEST bytes that lie in data, and how many each has."""
+        by_size = np.argsort(size, kind="stable")
+        parts = [by_size[a:a + self.AT_ONCE] for a in range(0, len(size), self.AT_ONCE)]
+        count, found = np.zeros(len(size), np.int64), []
+        for rows in parts:
+            ids = self._merged(data, start[rows], size[rows]).T
+            count[rows] = (ids >= 0).sum(axis=1)
+            found.append(ids[ids >= 0])
+        # from the order of sizes back to that of the words
+        flat, n = np.concatenate(found), count[by_size]
+        begin = np.empty(len(size), np.int64)
+        begin[by_size] = np.cumsum(n) - n
+        return _gathered(flat, begin, count), count
+
+    def _merged(self, data: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """One column a word: its ids, and -1 where there is none."""
+        n, most = len(size), int(size.max())
+        place = np.arange(most, dtype=np.int32)[:, None]
+        byte = data[np.minimum(start + place, len(data) - 1)]
+        ids = np.where(place < size, np.where(place == size - 1, self.first[1][byte], self.first[0][byte]), -1)
+        order = np.full((most, n), self.NEVER, np.int32)
+        for k in range(most - 1):
+            on = np.flatnonzero(size > k + 1)
+            order[k, on] = self.order(ids[k, on], ids[k + 1, on], k)
+        after, before = np.repeat(place + 1, n, axis=1), np.repeat(place - 1, n, axis=1)
+        word, least = np.arange(n), order.min(axis=0)
+        while True:
+            on = least != self.NEVER
+            word, least = word[on], least[on]
+            if not len(word):
+                return ids
+            at, new = least & ((1 << self.BITS) - 1), self.made[least >> self.BITS]
+            gone = after[at, word]
+            follower = after[gone, word]
+            ids[at, word], ids[gone, word] = new, -1
+            order[at, word] = order[gone, word] = self.NEVER
+            after[at, word] = follower
+            on = np.flatnonzero(follower < size[word])
+            w, a, b = word[on], at[on], follower[on]
+            before[b, w] = a
+            order[a, w] = self.order(new[on], ids[b, w], a)
+            b = before[at, word]
+            on = np.flatnonzero(b >= 0)
+            w, b = word[on], b[on]
+            order[b, w] = self.order(ids[b, w], new[on], b)
+            least = order[:, word].min(axis=0)
+
+
+def _gathered(flat: np.ndarray, start: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """count values of flat from each start on, one run after the other."""
+    upto = np.cumsum(count)
+    total = int(upto[-1]) if len(upto) else 0
+    kind = np.int32 if max(total, len(flat)) < 1 << 31 else np.int64
+    return flat[np.arange(total, dtype=kind) + np.repeat((start - (upto - count)).astype(kind), count)]
+
+
+class TextEncoder:
     """Ids of whole texts, from a table of the ids of what stands between white space.
 
     The tokenizer lower-cases, drops white space, cuts the rest into pre-tokens and merges
     within each, so what stands between white space has the same ids in any text. Texts
     of characters that its normaliser leaves alone but for case are split as arrays, many at a
-    time, words parted from the marks behind them; each different piece is looked up once, and pieces
-    not met before are cut by the same pattern and merged by the tokenizer's
-    model; all other texts, and those that may spell a special token, go to it as they are.
+    time, words parted from the marks behind them, and looked up in a table that is an Arrow array
+    and its ids. New pieces are cut by the same pattern and merged together, or, as long as there
+    were few, by the tokenizer's model; all other texts, and those that may spell a special token, go to
+    it as they are. The tokenizer is loaded only for these. A full table is kept as it is, and what it
+    lacks is merged for each slice.
     """
 
     def __init__(self, path: str):
+        self.path, self.marks, self.merges = path, _byte_marks(), None
+        self.dtype = np.dtype(id_type(path))
+        # the closing id is a piece that no text has
+        self.pieces, self.flat, self.start, self.count = pa.array([" "]), np.array([CLOSING_ID], self.dtype), np.zeros(1, np.int32), np.ones(1, np.int32)
+
+    @cached_property
+    def tokenizer(self):
         from tokenizers import Tokenizer
 
-        super().__init__()
-        self.tokenizer = Tokenizer.from_file(path)
-        self.model, self.marks = self.tokenizer.model, _byte_marks()
-        self.dtype = np.dtype(id_type(path))
-        self.closing = np.array([CLOSING_ID], self.dtype).tobytes()
-
-    def __missing__(self, piece: str) -> bytes:
-        found = []
-        for p in [piece] if piece.isalpha() else PRETOKEN.findall(piece):
-            found += [t.id for t in self.model.tokenize(p if p.isascii() else "".join([self.marks[b] for b in p.encode()]))]
-        ids = array(self.dtype.char, found).tobytes()
-        if len(piece) <= CACHE_CHARS:
-            if len(self) >= CACHE_SIZE:
-                self.clear()
-            self[piece] = ids
-        return ids
+        return Tokenizer.from_file(self.path)
+
+    @cached_property
+    def model(self):
+        return self.tokenizer.model
+
+    def _ids(self, pieces: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of each piece, and how many it has."""
+        whole = pc.utf8_is_alpha(pieces)
+        cut = [PRETOKEN.findall(p) for p in pieces.filter(pc.invert(whole)).to_pylist()]
+        whole = whole.to_numpy(zero_copy_only=False)
+        held = np.ones(len(pieces), np.int64)
+        held[~whole] = [len(c) for c in cut]
+        # the words, then what the others were cut into
+        words = pa.concat_arrays([pieces.filter(pa.array(whole)), pa.array([p for c in cut for p in c], pa.string())])
+        first = np.empty(len(pieces), np.int64)
+        first[whole] = np.arange(whole.sum())
+        first[~whole] = whole.sum() + np.cumsum(held[~whole]) - held[~whole]
+        flat, count = self._merged(words)
+        upto = np.concatenate([[0], np.cumsum(count)])
+        n = upto[first + held] - upto[first]
+        return _gathered(flat, upto[first], n), n
+
+    def _merged(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of each pre-token, and how many it has."""
+        if self.merges is None and len(words) >= LEAST_WORDS:
+            with open(self.path, encoding="utf-8") as f:
+                self.merges = Merges(json.load(f)["model"])
+        bounds, data = np.frombuffer(words.buffers()[1], np.int32)[words.offset:][:len(words) + 1], np.frombuffer(words.buffers()[2] or b"", np.uint8)
+        size = np.diff(bounds)
+        together = np.full(len(words), self.merges is not None and self.merges.usable) & (size <= Merges.LONGEST)
+        alone = [[t.id for t in self.model.tokenize("".join([self.marks[b] for b in p.encode()]))] for p in words.filter(pa.array(~together)).to_pylist()]
+        flat, count = np.array([i for x in alone for i in x], self.dtype), np.zeros(len(words), np.int64)
+        count[~together] = [len(x) for x in alone]
+        if not together.any():
+            return flat, count
+        start = np.zeros(len(words), np.int64)
+        start[~together] = np.cumsum(count[~together]) - count[~together]
+        ids, n = self.merges.ids(data, bounds[:-1][together].astype(np.int64), size[together])
+        count[together], start[together] = n, len(flat) + np.cumsum(n) - n
+        return _gathered(np.concatenate([flat, ids.astype(self.dtype)]), start, count), count
+
+    def _looked_up(self, pieces: pa.Array) -> tuple[np.ndarray, tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Each piece's place in a table, and that table: all ids, where each entry starts and how many it has."""
+        at = pc.index_in(pieces, value_set=self.pieces)
+        table = self.flat, self.start, self.count
+        if at.null_count:
+            lacking = at.is_null()
+            new = pieces.filter(lacking).dictionary_encode()
+            place = pc.fill_null(at, 0).to_numpy().copy()
+            place[lacking.to_numpy(zero_copy_only=False)] = new.indices.to_numpy() + len(self.pieces)
+            ids, n = self._ids(new.dictionary)
+            table = np.concatenate([self.flat, ids]), np.concatenate([self.start, (len(self.flat) + np.cumsum(n) - n).astype(np.int32)]), np.concatenate([self.count, n.astype(np.int32)])
+            if len(self.pieces) + len(n) <= CACHE_SIZE and len(new.dictionary) * CACHE_CHARS >= new.dictionary.nbytes:
+                self.pieces = pa.concat_arrays([self.pieces, new.dictionary])
+                self.flat, self.start, self.count = table
+            return place, table
+        return at.to_numpy(), table
 
     def encode(self, text: str | None) -> bytes:
         """Little-endian ids of dtype, the closing id at the end."""
@@ -97,32 +255,26 @@ class TextEncoder(dict):
         low = pc.utf8_lower(texts)
         odd = pc.or_(pc.match_substring_regex(texts, NOT_LOOKED_UP), pc.match_substring_regex(low, NOT_PLAIN))
         pieces = pc.ascii_split_whitespace(pc.replace_substring_regex(pc.if_else(odd, "", low), WORD_ENDS, r"\1 \2"))
-        different = pieces.values.dictionary_encode()
-        known = [self[p] for p in different.dictionary.to_pylist()]
-        size = np.fromiter(map(len, known), np.int64, len(known)) // self.dtype.itemsize
-        flat, start = np.frombuffer(b"".join(known), self.dtype), np.cumsum(size) - size
-        piece = different.indices.to_numpy()
-        n = size[piece]
-        upto = np.concatenate([[0], np.cumsum(n)])
-        ids = flat[np.arange(upto[-1]) + np.repeat(start[piece] - upto[:-1], n)]
-        ends = upto[pieces.offsets.to_numpy()]
+        ends = pieces.offsets.to_numpy()
+        place, (flat, start, count) = self._looked_up(pieces.values)
+        low = pieces = None
+        place = np.insert(place, ends[1:], 0)
+        ends = np.concatenate([[0], np.cumsum(count[place])])[ends + np.arange(len(ends))]
+        ids = _gathered(flat, start[place], count[place])
         if pc.any(odd).as_py():
             each = [ids[a:b] for a, b in zip(ends[:-1], ends[1:])]
             for i in np.flatnonzero(odd.to_numpy(zero_copy_only=False)):
-                each[i] = np.array(self.tokenizer.encode(texts[i].as_py(), add_special_tokens=False).ids, self.dtype)
+                each[i] = np.array([*self.tokenizer.encode(texts[i].as_py(), add_special_tokens=False).ids, CLOSING_ID], self.dtype)
             ids, ends = np.concatenate(each), np.cumsum([0, *map(len, each)])
-        rows = np.arange(len(texts) + 1)
-        out = np.full(len(ids) + len(texts), CLOSING_ID, self.dtype)
-        out[np.arange(len(ids)) + np.repeat(rows[:-1], np.diff(ends))] = ids
-        return out, ends + rows
+        return ids, ends
 
 
 @lru_cache(maxsize=2)
 def id_type(path: str) -> str:
     """Two bytes for an id where the vocabulary allows, else four."""
-    from tokenizers import Tokenizer
-
-    return "<u2" if max(Tokenizer.from_file(path).get_vocab().values()) < 1 << 16 else "<u4"
+    with open(path, encoding="utf-8") as f:
+        said = json.load(f)
+    return "<u2" if max([*said["model"]["vocab"].values(), *(t["id"] for t in said["added_tokens"])]) < 1 << 16 else "<u4"
 
 
 @lru_cache(maxsize=2)
@@ -135,9 +287,7 @@ def forget_texts() -> None:
     """Give the table's memory back: all texts are encoded by now, and it takes more room than a shard."""
     if encoder_of.cache_info().currsize:
         encoder_of.cache_clear()
-        pa.default_memory_pool().release_unused()
-        if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
-            libc.malloc_trim(0)
+        give_back()
 
 
 def slices(batch: pa.RecordBatch, text_col: str) -> Iterator[pa.RecordBatch]:
@@ -173,7 +323,7 @@ def tokenised(docs: DataFrame, tokenizer_path: str, text_col: str, id_col: str)
                 yield pa.RecordBatch.from_arrays([t.column("at"), t.column("key"), pa.array(np.diff(bounds)), as_binary(ids, bounds)], ["at", "key", "n", "ids"])
 
     rows = docs.select(F.monotonically_increasing_id().alias("at"), F.col(id_col).alias("key"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInArrow(encode, f"at long, key {docs.schema[id_col].dataType.simpleString()}, n long, ids binary")
+    return rows.mapInArrow(giving_back(encode), f"at long, key {docs.schema[id_col].dataType.simpleString()}, n long, ids binary")
 
 
 def document_frequencies(tokens: DataFrame, dtype: str = "<u4") -> np.ndarray:
@@ -408,7 +558,8 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = WINDOW, shard_token
     longer than a window fills several. Other columns are not read.
     """
     spark = docs.sparkSession
-    tokens = stage(tokenised(docs, tokenizer_path, text_col, id_col), "tokens")
+    with batches_of(spark, SLICE):
+        tokens = stage(tokenised(docs, tokenizer_path, text_col, id_col), "tokens")
     total, rows = tokens.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
     dtype = id_type(tokenizer_path)
     frequencies = document_frequencies(tokens, dtype)

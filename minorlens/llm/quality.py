@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from minorlens.llm.common import fresh, stage
+from minorlens.llm.common import fresh, give_back, giving_back, stage
 
 LETTERS = re.compile(r"[^\W\d_]+")
 #: Labelled rows fitted on at most, telling words at most and their least z-score, ridge penalty.
@@ -102,7 +102,7 @@ def fit(docs: DataFrame, labels: DataFrame, good: Column, text_col: str = "text"
         found = [(w, y, k) for y in (0, 1) for w, k in seen[y].items()] + [("", y, n[y]) for y in (0, 1)]
         yield pd.DataFrame(found, columns=["word", "y", "n"])
 
-    counts = train.mapInPandas(local, "word string, y int, n long").groupBy("word").agg(
+    counts = train.mapInPandas(giving_back(local), "word string, y int, n long").groupBy("word").agg(
         F.sum(F.when(F.col("y") == 0, F.col("n")).otherwise(0)).alias("bad"), F.sum(F.when(F.col("y") == 1, F.col("n")).otherwise(0)).alias("good"),
     )
     counts = counts.persist()
@@ -124,7 +124,7 @@ def fit(docs: DataFrame, labels: DataFrame, good: Column, text_col: str = "text"
             said = [words(t) for t in batch["text"]]
             yield pd.DataFrame({"y": batch["y"], "x": [make_up(t, w) + [at[v] for v in at.keys() & w] for t, w in zip(batch["text"], said)]})
 
-    found = train.mapInPandas(features, "y int, x array<int>").collect()
+    found = train.mapInPandas(giving_back(features), "y int, x array<int>").collect()
     x = np.zeros((len(found), len(MAKE_UP) + len(at) + 1), np.float32)
     x[:, -1] = 1
     for i, r in enumerate(found):
@@ -158,6 +158,7 @@ def text_probability(spark: SparkSession, model: Model, text: Column) -> Column:
         model = shared.value
         for texts in batches:
             yield pd.Series([model.probability(t) for t in texts], dtype="float64")
+        give_back()
 
     return score(text)
 
