@@ -182,6 +182,11 @@ class TextEncoder:
         # the closing id is a piece that no text has
         self.pieces, self.flat, self.start, self.count = pa.array([" "]), np.array([CLOSING_ID], self.dtype), np.zeros(1, np.int32), np.ones(1, np.int32)
 
+    @property
+    def closing(self) -> bytes:
+        """What encode() puts at a text's end."""
+        return np.array([CLOSING_ID], self.dtype).tobytes()
+
     @cached_property
     def tokenizer(self):
         from tokenizers import Tokenizer
